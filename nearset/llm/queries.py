@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
-from . import pieces
+from . import linefreq, pieces, sharding, simhash
 
 
 def queries() -> dict:
-    return {"op1_sentencepiece": pieces.op1_sentencepiece}
+    return {
+        "op1_sentencepiece": pieces.op1_sentencepiece,
+        "op2_simhash": simhash.op2_simhash,
+        "op4_sharding": sharding.op4_sharding,
+        "op9_line_frequency": linefreq.op9_line_frequency,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_line_frequency": linefreq.op9_sql()}
