@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import linefreq, pieces, sharding, simhash
+from . import linefreq, packing, pieces, sharding, simhash
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_sentencepiece": pieces.op1_sentencepiece,
         "op2_simhash": simhash.op2_simhash,
         "op4_sharding": sharding.op4_sharding,
+        "op6_packing": packing.op6_packing,
         "op9_line_frequency": linefreq.op9_line_frequency,
     }
 
