@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
-from . import linefreq, packing, pieces, sharding, simhash
+from . import langid, linefreq, packing, pieces, sharding, simhash, toxicity, weighted
 
 
 def queries() -> dict:
     return {
         "op1_sentencepiece": pieces.op1_sentencepiece,
         "op2_simhash": simhash.op2_simhash,
+        "op3_toxicity": toxicity.op3_toxicity,
         "op4_sharding": sharding.op4_sharding,
         "op6_packing": packing.op6_packing,
+        "op8_weighted_sampling": weighted.op8_weighted_sampling,
         "op9_line_frequency": linefreq.op9_line_frequency,
+        "op10_language_id": langid.op10_language_id,
     }
 
 
