@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import langid, linefreq, packing, pieces, sharding, simhash, toxicity, weighted
+from . import langid, linefreq, packing, pages, pieces, sharding, simhash, toxicity, weighted
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op3_toxicity": toxicity.op3_toxicity,
         "op4_sharding": sharding.op4_sharding,
         "op6_packing": packing.op6_packing,
+        "op7_html_text": pages.op7_html_text,
         "op8_weighted_sampling": weighted.op8_weighted_sampling,
         "op9_line_frequency": linefreq.op9_line_frequency,
         "op10_language_id": langid.op10_language_id,
