@@ -48,6 +48,9 @@ class Maker:
         text = " ".join(self.sentence() for _ in range(self.r.randint(low, high)))
         if self.r.random() < 0.2:
             text = text.replace(" ", " &amp; ", 1)
+        if self.r.random() < 0.1:
+            text = text.replace(" ", self.r.choice((" | ", " &middot; ", " %% ", " &copy; ")), self.r.randint(1, 30))
+            text = text[: self.r.choice((-1, len(text)))]
         if self.r.random() < 0.2:
             text = text.replace(" ", f' <a href="/{self.word()}">{self.word()}</a> ', 1)
         return text

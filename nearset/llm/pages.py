@@ -31,7 +31,7 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 #: An open element that a start tag of the same group ends.
 ENDS = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
 
-TRAIN_PAGES, EPOCHS = 500, 8
+TRAIN_PAGES, EPOCHS = 700, 8
 
 
 @functools.lru_cache(4096)
