@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import langid, linefreq, packing, pages, pieces, sharding, simhash, toxicity, weighted
+from . import forest, langid, linefreq, packing, pages, pieces, sharding, simhash, toxicity, weighted
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op2_simhash": simhash.op2_simhash,
         "op3_toxicity": toxicity.op3_toxicity,
         "op4_sharding": sharding.op4_sharding,
+        "op5_hash_forest": forest.op5_hash_forest,
         "op6_packing": packing.op6_packing,
         "op7_html_text": pages.op7_html_text,
         "op8_weighted_sampling": weighted.op8_weighted_sampling,
