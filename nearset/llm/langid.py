@@ -91,7 +91,8 @@ def fit(rows: list[tuple[str, str]], centroids: int = CENTROIDS) -> dict:
     return {"idf": idf, "centroids": np.concatenate(found), "owner": owner, "langs": langs, "least": MARGIN * min(least, default=0.0)}
 
 
-def _predict(batches, model: dict):
+def _predict(batches, model: dict, text: str = "text", keep: bool = False):
+    """doc_id and results of each row; with ``keep`` the accepted rows as they are instead."""
     import numpy as np
     import pyarrow as pa
 
@@ -99,7 +100,7 @@ def _predict(batches, model: dict):
     for batch in batches:
         preds, scores, accepted = [], [], []
         for at in range(0, batch.num_rows, 256):
-            texts = batch.column(1).slice(at, 256).to_pylist()
+            texts = batch.column(batch.schema.get_field_index(text)).slice(at, 256).to_pylist()
             known = [bool(langs) and _has_letter(t) for t in texts]
             cosine = iter(vectors([t for t, k in zip(texts, known, strict=True) if k], model["idf"]) @ model["centroids"].T)
             for k in known:
@@ -113,6 +114,9 @@ def _predict(batches, model: dict):
                 preds.append(langs[owner[best]])
                 scores.append(min(1.0, max(0.0, float(c[best]))))
                 accepted.append(scores[-1] >= model["least"])
+        if keep:
+            yield batch.filter(pa.array(accepted, pa.bool_()))
+            continue
         columns = [batch.column(0), pa.array(preds, pa.string()), pa.array(scores, pa.float64()), pa.array(accepted, pa.bool_())]
         yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "lang_pred", "score", "accepted"])
 
@@ -139,6 +143,11 @@ def identify(df: DataFrame, model: dict, id_column: str = "doc_id", text_column:
     return rows.mapInArrow(common.on_workers(__name__, "_predict", model=model), f"doc_id {kind}, lang_pred string, score double, accepted boolean")
 
 
+def filter_documents(df: DataFrame, model: dict, text_column: str = "text") -> DataFrame:
+    """The rows of ``df`` whose language is told and not rejected, with all their columns."""
+    return df.mapInArrow(common.on_workers(__name__, "_predict", model=model, text=text_column, keep=True), df.schema)
+
+
 def op10_language_id(spark, sf_dir: str) -> DataFrame:
     docs = common.table(spark, sf_dir, "documents")
     out = identify(docs, fit(training_rows(docs)))

@@ -185,6 +185,12 @@ def near_duplicates(df: DataFrame, id_column: str = "doc_id", text_column: str =
     return joined.select("doc_id", "fp", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
+def keep_one(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
+    """The rows of ``df`` but for those with a near-duplicate of a smaller id; rows with a null id stay."""
+    gone = near_duplicates(df, id_column, text_column).where(F.col("component_id") < F.col("doc_id")).select(F.col("doc_id").alias("_gone")).distinct()
+    return df.join(gone, F.col(id_column) == F.col("_gone"), "left_anti")
+
+
 def op2_simhash(spark, sf_dir: str) -> DataFrame:
     out = near_duplicates(common.table(spark, sf_dir, "documents"))
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")

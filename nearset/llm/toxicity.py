@@ -121,18 +121,22 @@ def predict_chain(models: dict, x) -> dict:
     return out
 
 
-def _score(batches, terms: dict[str, int], models: dict, threshold: float):
+def _score(batches, terms: dict[str, int], models: dict, threshold: float, text: str = "text", keep: bool = False):
+    """doc_id and results of each row; with ``keep`` the rows that are not toxic, as they are, instead."""
     import numpy as np
     import pyarrow as pa
 
     for batch in batches:
         x = np.zeros((batch.num_rows, len(terms)), dtype=np.float32)
         if models:
-            for row, t in zip(x, batch.column(1), strict=True):
+            for row, t in zip(x, batch.column(batch.schema.get_field_index(text)), strict=True):
                 row[[terms[f] for f in features(t.as_py()) & terms.keys()]] = 1
             p = predict_chain(models, x)
         else:
             p = {name: np.zeros(batch.num_rows) for name in CATEGORIES}
+        if keep:
+            yield batch.filter(pa.array(p[CATEGORIES[-1]] < threshold))
+            continue
         columns = [batch.column(0), *(pa.array(p[name], pa.float64()) for name in CATEGORIES), pa.array(p[CATEGORIES[-1]] >= threshold)]
         yield pa.RecordBatch.from_arrays(columns, names=["doc_id", *(f"p_{name}" for name in CATEGORIES), "toxic"])
 
@@ -179,6 +183,12 @@ def score(df: DataFrame, model: dict, threshold: float = THRESHOLD, id_column: s
     return rows.mapInArrow(run, f"doc_id {kind}, {', '.join(f'p_{name} double' for name in CATEGORIES)}, toxic boolean")
 
 
+def filter_documents(df: DataFrame, model: dict, threshold: float = THRESHOLD, text_column: str = "text") -> DataFrame:
+    """The rows of ``df`` that are not toxic, with all their columns."""
+    run = common.on_workers(__name__, "_score", terms=model["terms"], models=model["models"], threshold=threshold, text=text_column, keep=True)
+    return df.mapInArrow(run, df.schema)
+
+
 def op3_toxicity(spark, sf_dir: str) -> DataFrame:
     docs = common.table(spark, sf_dir, "documents")
     return score(docs, fit(docs, common.table(spark, sf_dir, "labels")))
