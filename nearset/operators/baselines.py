@@ -32,18 +32,22 @@ def apriori_candidates(level: DataFrame, k: int) -> DataFrame:
     return joined.join(missing, ["seq_id", "x"], "left_anti")
 
 
-def _pairs_within(occ: DataFrame, w: int) -> DataFrame:
-    """(seq_id, x) of pairs that meet within w stamps; no other pair has a window that counts."""
+def pair_rows(occ: DataFrame, w: int) -> DataFrame:
+    """(seq_id, x, t, slot): occurrences of the items of each pair that have the other item within w stamps.
+
+    They are all that a window of length w or less can hold. A range join over stretches of w stamps; one
+    event per stamp bounds what a stretch can hold.
+    """
     near = occ.select("seq_id", F.col("t").alias("u"), F.col("item").alias("other"), F.explode(F.array(*(F.floor(F.col("t") / w) + d for d in (-1, 0, 1)))).alias("_b"))
-    met = occ.withColumn("_b", F.floor(F.col("t") / w)).join(near, ["seq_id", "_b"]).where((F.abs(F.col("t") - F.col("u")) < w) & (F.col("item") < F.col("other")))
-    return met.select("seq_id", F.array("item", "other").alias("x")).distinct()
+    met = occ.withColumn("_b", F.floor(F.col("t") / w)).join(near, ["seq_id", "_b"]).where((F.abs(F.col("t") - F.col("u")) < w) & (F.col("item") != F.col("other")))
+    return met.select("seq_id", F.array(F.least("item", "other"), F.greatest("item", "other")).alias("x"), "t", F.when(F.col("item") < F.col("other"), 0).otherwise(1).alias("slot")).distinct()
 
 
-def evaluate(seq: DataFrame, cand: DataFrame, k: int, method: str, w: int, edges: str = "inside") -> DataFrame:
+def evaluate(seq: DataFrame, cand: DataFrame | None, k: int, method: str, w: int, edges: str = "inside", rows: DataFrame | None = None) -> DataFrame:
     """(seq_id, x, value) of the candidates with any window that counts."""
     if method == "window_freq":
-        return window_freq(seq, cand, k, w, edges).select("seq_id", "x", F.col("value").cast("double").alias("value"))
-    found = disjoint_measures(seq, cand, k, w)
+        return window_freq(seq, cand, k, w, edges, rows=rows).select("seq_id", "x", F.col("value").cast("double").alias("value"))
+    found = disjoint_measures(seq, cand, k, w, rows=rows)
     return found.select("seq_id", "x", F.col("disjoint" if method == "disjoint_freq" else "weighted").cast("double").alias("value"))
 
 
@@ -63,10 +67,14 @@ def mine_windows(seq: DataFrame, method: str, w: int, min_freq: float, max_size:
     done = [(1, level)] if min_size == 1 else []
     k = 1
     while k < max_size:
-        cand = cut(_pairs_within(kept, w) if k == 1 else apriori_candidates(level.select("seq_id", "x"), k))
-        if cand.isEmpty():
-            break
-        level = cut(evaluate(framed, cand, k + 1, method, w, edges).where(F.col("value") >= min_freq - 1e-9))
+        if k == 1:
+            found = evaluate(framed, None, 2, method, w, edges, pair_rows(kept, w))
+        else:
+            cand = cut(apriori_candidates(level.select("seq_id", "x"), k))
+            if cand.isEmpty():
+                break
+            found = evaluate(framed, cand, k + 1, method, w, edges)
+        level = cut(found.where(F.col("value") >= min_freq - 1e-9))
         k += 1
         done.append((k, level))
         if level.isEmpty():

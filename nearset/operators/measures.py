@@ -20,7 +20,7 @@ def bounds_of(seq: DataFrame) -> DataFrame:
     return seq.groupBy("seq_id").agg(F.min("t").alias("t_min"), F.max("t").alias("t_max"))
 
 
-def window_freq(seq: DataFrame, cand: DataFrame, k: int, w: int, edges: str = "inside", item: str = "item", bucket: int | None = None) -> DataFrame:
+def window_freq(seq: DataFrame, cand: DataFrame, k: int, w: int, edges: str = "inside", item: str = "item", bucket: int | None = None, rows: DataFrame | None = None) -> DataFrame:
     """(seq_id, x, value): windows of length w that hold all of x.
 
     A window holds x if it holds a minimal window; the starts that do so form a range for each minimal
@@ -29,7 +29,7 @@ def window_freq(seq: DataFrame, cand: DataFrame, k: int, w: int, edges: str = "i
     """
     if edges not in ("inside", "overhang"):
         raise ValueError("edges is 'inside' or 'overhang'")
-    found = minimal_windows(seq, cand, k, item, w, bucket)
+    found = minimal_windows(seq, cand, k, item, w, bucket, rows)
     before = F.lag("s").over(Window.partitionBy("seq_id", "x").orderBy("e"))
     first = F.greatest(F.col("e") - w + 1, F.coalesce(before + 1, F.lit(-(1 << 62))))
     found = found.select("seq_id", "x", first.alias("first"), F.col("s").alias("last")).join(F.broadcast(bounds_of(seq)), "seq_id")
@@ -84,13 +84,13 @@ def _best(batches):
         yield out()
 
 
-def disjoint_measures(seq: DataFrame, cand: DataFrame, k: int, w: int, item: str = "item", bucket: int | None = None) -> DataFrame:
+def disjoint_measures(seq: DataFrame, cand: DataFrame, k: int, w: int, item: str = "item", bucket: int | None = None, rows: DataFrame | None = None) -> DataFrame:
     """(seq_id, x, disjoint, weighted) over minimal windows of length up to w.
 
     ``disjoint``: most pairwise disjoint windows; ``weighted``: largest sum of 1 / length over disjoint ones.
     Islands share no stamp, so their optima add up.
     """
-    found = islands(minimal_windows(seq, cand, k, item, w, bucket)).withColumn("xs", F.to_json("x"))
+    found = islands(minimal_windows(seq, cand, k, item, w, bucket, rows)).withColumn("xs", F.to_json("x"))
     dealt = found.select("seq_id", "xs", "island", "s", "e").repartition("seq_id", "xs", "island").sortWithinPartitions("seq_id", "xs", "island", "e")
     kind = found.schema["x"].dataType.simpleString()
     each = dealt.mapInArrow(_best, "seq_id string, xs string, disjoint long, weighted double")

@@ -21,20 +21,26 @@ def tokens(df: DataFrame, text: str, id_column: str) -> DataFrame:
     return df.select(F.col(id_column).alias("doc"), F.posexplode(token_array(F.col(text))).alias("pos", "token"))
 
 
-def stop_words(spark, language: str = "english") -> list[str]:
+def stop_words(language: str = "english") -> list[str]:
     """The public stop-word list that ships with Spark, cut into the same tokens as the texts."""
+    import glob
+    import os
     import re
+    import zipfile
 
-    from pyspark.ml.feature import StopWordsRemover
+    import pyspark
 
-    words = StopWordsRemover.loadDefaultStopWords(language)
+    jar = glob.glob(os.path.join(os.environ.get("SPARK_HOME") or os.path.dirname(pyspark.__file__), "jars", "spark-mllib_*.jar"))
+    jar = jar or glob.glob(os.path.join(os.path.dirname(pyspark.__file__), "jars", "spark-mllib_*.jar"))
+    with zipfile.ZipFile(jar[0]) as z:
+        words = z.read(f"org/apache/spark/ml/feature/stopwords/{language}.txt").decode("utf-8").split()
     return sorted({part for w in words for part in re.findall(r"[^\W\d_]+", w.lower())})
 
 
 def drop_stop_words(toks: DataFrame, language: str = "english") -> DataFrame:
     """``toks`` without stop words; positions stay, stamps are given after removal. The list has under 200 words."""
     spark = toks.sparkSession
-    listed = spark.createDataFrame([(w,) for w in stop_words(spark, language)], "token string")
+    listed = spark.createDataFrame([(w,) for w in stop_words(language)], "token string")
     return toks.join(F.broadcast(listed), "token", "left_anti").select("doc", "pos", "token")
 
 

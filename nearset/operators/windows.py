@@ -22,14 +22,15 @@ def _rows(occ: DataFrame, cand: DataFrame, item: str) -> DataFrame:
     return occ.select("seq_id", "t", F.col(item).alias("_item")).join(each, keys).select("seq_id", "x", "t", "slot")
 
 
-def stamps_around(occ: DataFrame, cand: DataFrame, k: int, item: str = "item", bucket: int | None = None) -> DataFrame:
+def stamps_around(occ: DataFrame, cand: DataFrame | None, k: int, item: str = "item", bucket: int | None = None, rows: DataFrame | None = None) -> DataFrame:
     """(seq_id, x, t, slot, p0.., n0..): last stamp up to t and first one from t of each of the k items.
 
     Both come from growing frames, one in each direction of time: a frame that shrinks would be gone through
     anew for every row. With ``bucket`` there is also ``carried``, the start of the shortest interval that
-    ends before the stretch and holds all items.
+    ends before the stretch and holds all items. ``rows`` (seq_id, x, t, slot) stand for the occurrences of
+    the candidates where the caller has them.
     """
-    rows = _rows(occ, cand, item)
+    rows = _rows(occ, cand, item) if rows is None else rows
     key = ["seq_id", "x"]
     if bucket:
         rows = rows.withColumn("_b", F.floor(F.col("t") / F.lit(bucket)))
@@ -85,9 +86,9 @@ def sum_windows(min_occ: DataFrame) -> DataFrame:
     ).select("seq_id", "x", F.size("x").alias("k"), "n", F.col("s").cast(EXACT).alias("s"), "w_min", "w_max")
 
 
-def minimal_windows(occ: DataFrame, cand: DataFrame, k: int, item: str = "item", max_len: int | None = None, bucket: int | None = None) -> DataFrame:
+def minimal_windows(occ: DataFrame, cand: DataFrame, k: int, item: str = "item", max_len: int | None = None, bucket: int | None = None, rows: DataFrame | None = None) -> DataFrame:
     """(seq_id, x, s, e, len): intervals that hold all of x with no smaller one inside; both ends increase strictly."""
-    around = stamps_around(occ, cand, k, item, bucket)
+    around = stamps_around(occ, cand, k, item, bucket, rows)
     start = whole_start([F.col(f"p{i}") for i in range(k)])
     key = ["seq_id", "x", *(["_b"] if bucket else [])]
     order = Window.partitionBy(*key).orderBy("t")
