@@ -87,15 +87,15 @@ def near_pairs_sql(name: str, min_sup: int, num: int, den: int) -> str:
     r = -(-2 * den // num) + 1
     return f"""WITH seq AS ({sequence_sql(name)}),
 freq AS (SELECT item, count(*) AS sup FROM seq GROUP BY item HAVING count(*) >= {min_sup}),
-occ AS (SELECT t, item FROM seq JOIN freq USING (item)),
-steps AS (SELECT unnest(generate_series(1, {r})) AS d),
-met AS (SELECT a.item AS i, b.item AS j, a.t AS ti, b.t AS tj FROM occ a JOIN steps ON TRUE JOIN occ b ON b.t = a.t + d WHERE a.item <> b.item),
+occ AS MATERIALIZED (SELECT t, item FROM seq JOIN freq USING (item)),
+ahead AS MATERIALIZED (SELECT item, t, t + unnest(generate_series(1, {r})) AS u FROM occ),
+met AS MATERIALIZED (SELECT a.item AS i, b.item AS j, a.t AS ti, b.t AS tj FROM ahead a JOIN occ b ON b.t = a.u WHERE a.item <> b.item),
 ends AS (SELECT least(i, j) AS a, greatest(i, j) AS b, ti AS t, tj - ti + 1 AS w FROM met UNION ALL SELECT least(i, j), greatest(i, j), tj, tj - ti + 1 FROM met),
 hits AS (SELECT a, b, t, min(w) AS w FROM ends GROUP BY a, b, t),
 bound AS (SELECT a, b, count(*) AS h, sum(w) AS w FROM hits GROUP BY a, b),
-worth AS (SELECT a, b, fa.sup + fb.sup AS n FROM bound JOIN freq fa ON fa.item = a JOIN freq fb ON fb.item = b
+worth AS MATERIALIZED (SELECT a, b, fa.sup + fb.sup AS n FROM bound JOIN freq fa ON fa.item = a JOIN freq fb ON fb.item = b
   WHERE (w + (fa.sup + fb.sup - h) * ({r} + 1)) * {num} <= 2 * (fa.sup + fb.sup) * {den}),
-one AS (SELECT a, b, t, item = a AS own FROM worth JOIN occ ON item = a OR item = b),
+one AS (SELECT a, b, t, TRUE AS own FROM worth JOIN occ ON item = a UNION ALL SELECT a, b, t, FALSE FROM worth JOIN occ ON item = b),
 around AS (SELECT a, b, t, own,
   max(CASE WHEN own THEN t END) OVER up AS pa, max(CASE WHEN NOT own THEN t END) OVER up AS pb,
   min(CASE WHEN own THEN t END) OVER down AS na, min(CASE WHEN NOT own THEN t END) OVER down AS nb

@@ -315,8 +315,8 @@ _mine("mine_brands_m3", "lineitem_brand", 1, 33, 200, 3, None)
 _mine("mine_docs_m2", "documents", 20, 1, 10, 2, sql.near_pairs_sql("documents", 20, 1, 10))
 _mine("mine_docs_m3", "documents", 50, 1, 2, 3, None)
 _mine("mine_unbounded_roles", "roles", 1, 1, 4, None, sql.mine_sql("roles", (2, 3), 1, 1, 4))
-_mine("mine_keyed_conversations", "conversations", 3, 1, 2, 2, sql.mine_sql("conversations", (2,), 3, 1, 2, True), keyed=True)
-_mine("mine_benchmark_m3", "benchmark", 3, 3, 10, 3, sql.mine_sql("benchmark", (2, 3), 3, 3, 10))
+_mine("mine_keyed_conversations", "conversations", 2, 1, 5, 2, sql.mine_sql("conversations", (2,), 2, 1, 5, True), keyed=True)
+_mine("mine_benchmark_m3", "benchmark", 3, 1, 20, 3, sql.mine_sql("benchmark", (2, 3), 3, 1, 20))
 _mine("events_user_pairs", "events_user", 1, 3, 100, 2, sql.near_pairs_sql("events_user", 1, 3, 100))
 
 
@@ -332,7 +332,7 @@ def _(spark, sf):
 
 @query("search_statistics")
 def _(spark, sf):
-    _, stats = miner.mine_cohesive(seq_of(spark, sf, "benchmark"), 3, 0.3, 4, stats=True)
+    _, stats = miner.mine_cohesive(seq_of(spark, sf, "benchmark"), 3, 0.1, 4, stats=True)
     return stats.drop("seconds")
 
 
@@ -442,7 +442,7 @@ def _(spark, sf):
 
 @query("size_profile")
 def _(spark, sf):
-    ours = _ours(spark, sf, 4, Fraction(1, 4))
+    ours = _ours(spark, sf, 4, Fraction(1, 10))
     theirs = [_theirs(spark, sf, m, 4, 4) for m in baselines.METHODS]
     every = ours.select("method", "size", "rank")
     for t in theirs:
@@ -485,7 +485,7 @@ def _count_sql(cases: list[tuple[str, str]]) -> str:
 
 
 _sweep("sweep_min_coh", ("0.66", "0.6", "0.55", "0.53", "0.5"), lambda spark, sf, v: miner.mine_cohesive(seq_of(spark, sf, "events_type"), 1, Fraction(v), 5), _count_sql([(v, sql.mine_sql("events_type", ALL5, 1, Fraction(v).numerator, Fraction(v).denominator)) for v in ("0.66", "0.6", "0.55", "0.53", "0.5")]))
-_sweep("sweep_min_sup", (8, 5, 4, 3), lambda spark, sf, v: miner.mine_cohesive(seq_of(spark, sf, "benchmark"), v, Fraction(3, 10), 2), _count_sql([(str(v), sql.mine_sql("benchmark", (2,), v, 3, 10)) for v in (8, 5, 4, 3)]))
+_sweep("sweep_min_sup", (8, 5, 4, 3), lambda spark, sf, v: miner.mine_cohesive(seq_of(spark, sf, "benchmark"), v, Fraction(1, 20), 2), _count_sql([(str(v), sql.mine_sql("benchmark", (2,), v, 1, 20)) for v in (8, 5, 4, 3)]))
 _sweep("sweep_max_size", (2, 3, 4, 5, None), lambda spark, sf, v: miner.mine_cohesive(seq_of(spark, sf, "events_type"), 1, Fraction(11, 20), v), _count_sql([(str(v), sql.mine_sql("events_type", tuple(range(2, (v or 5) + 1)), 1, 11, 20)) for v in (2, 3, 4, 5, None)]))
 
 
