@@ -12,7 +12,7 @@ that the training rows show to be abusive (found in toxic rows almost only): ``a
 Fitted on a bounded sample of labelled rows (at most about ``MAX_TOXIC`` toxic and ``MAX_OTHER`` other ones,
 chosen by a hash of the id); feature statistics are those of the sample. Predictions read whole texts.
 
-Defined results: null and empty texts have no features and are not toxic; unlabelled rows are not trained on;
+Defined results: texts without any term of the model, null and empty ones too, have probability 0; unlabelled rows are not trained on;
 a repeated label counts once, as toxic if any says so; without rows of both kinds nothing is toxic.
 """
 
@@ -132,6 +132,8 @@ def _score(batches, terms: dict[str, int], models: dict, threshold: float, text:
             for row, t in zip(x, batch.column(batch.schema.get_field_index(text)), strict=True):
                 row[[terms[f] for f in features(t.as_py()) & terms.keys()]] = 1
             p = predict_chain(models, x)
+            known = x.any(axis=1)  # a text without any term of the model is no evidence
+            p = {name: np.where(known, v, 0.0) for name, v in p.items()}
         else:
             p = {name: np.zeros(batch.num_rows) for name in CATEGORIES}
         if keep:
