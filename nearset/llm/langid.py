@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from . import common
 
 UNDETERMINED = "und"
-SIZE_BITS, CENTROIDS, PER_LANGUAGE, MARGIN = 13, 4, 800, 0.5
+SIZE_BITS, CENTROIDS, PER_LANGUAGE, MARGIN = 13, 4, 800, 0.25
 
 _lower = bytes(c if c >= 128 or chr(c).isalpha() else 32 for c in range(256))
 
