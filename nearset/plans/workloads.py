@@ -456,7 +456,7 @@ def _top5(name: str, make):
         return make(spark, sf).select("rank", joined().alias("items"), F.col("size"), F.round("value", 6).alias("value"))
 
 
-_top5("top5_cohesive", lambda spark, sf: compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq_of(spark, sf, "documents"), 50, 0.3, 5)), sup_sum=True, top=5))
+_top5("top5_cohesive", lambda spark, sf: compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq_of(spark, sf, "documents"), 8, Fraction(3, 10), 2)), sup_sum=True, top=5))
 _top5("top5_window_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents"), "window_freq", WINDOW, 1000, 5), top=5))
 _top5("top5_disjoint_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents"), "disjoint_freq", WINDOW, 100, 5), top=5))
 _top5("top5_weighted_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents"), "weighted_freq", WINDOW, 25, 5), top=5))

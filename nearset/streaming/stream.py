@@ -78,7 +78,7 @@ def stream_cohesion(df: DataFrame, watch: list[list[str]], delay: str = "10 minu
 
     Events wait in the state until the watermark has passed them, and are then taken in the order of their
     stamps; what comes later than that is dropped and counted in ``late``. The last output of a sequence
-    still leaves out the events that wait; ``stream_flush`` of the same events gives the batch answer.
+    still leaves out the events that wait.
     """
     import pandas as pd
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
