@@ -10,7 +10,9 @@ that the training rows show to be abusive (found in toxic rows almost only): ``a
 ``severe`` several different ones; the last category, ``toxic``, is the label itself and decides.
 
 Fitted on a bounded sample of labelled rows (at most about ``MAX_TOXIC`` toxic and ``MAX_OTHER`` other ones,
-chosen by a hash of the id); feature statistics are those of the sample. Predictions read whole texts.
+chosen by a hash of the id); feature statistics are those of the sample. A feature is used only if its
+association with the label (likelihood ratio statistic) exceeds what the strongest of as many unrelated features
+would show, so that small samples do not bring chance words in. Predictions read whole texts.
 
 Defined results: texts without any term of the model, null and empty ones too, have probability 0; unlabelled rows are not trained on;
 a repeated label counts once, as toxic if any says so; without rows of both kinds nothing is toxic.
@@ -18,9 +20,10 @@ a repeated label counts once, as toxic if any says so; without rows of both kind
 
 from __future__ import annotations
 
+import math
 import re
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from . import common
@@ -31,6 +34,8 @@ BEGINNINGS = (3, 4, 5, 6)
 THRESHOLD = 0.5
 #: A term is abusive if so large a share of the rows with it is toxic; that many different ones are severe.
 ABUSIVE_SHARE, SEVERE_TERMS = 0.95, 4
+#: Rarer features are not considered.
+LEAST_ROWS = 5
 
 _words = re.compile(r"\w+").findall
 
@@ -71,7 +76,7 @@ def _present(batches, terms: dict[str, int]):
         yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(found, pa.list_(pa.int32())), batch.column(2)], names=["doc_id", "terms", "toxic"])
 
 
-def _logistic(x, y, rounds: int = 150, l2: float = 1e-4):
+def _logistic(x, y, rounds: int = 300, l2: float = 1e-5):
     """Weights (the last one the constant) by full-batch steps scaled per coordinate."""
     import numpy as np
 
@@ -143,6 +148,13 @@ def _score(batches, terms: dict[str, int], models: dict, threshold: float, text:
         yield pa.RecordBatch.from_arrays(columns, names=["doc_id", *(f"p_{name}" for name in CATEGORIES), "toxic"])
 
 
+def association(toxic: Column, other: Column, all_toxic: int, all_other: int) -> Column:
+    """Likelihood ratio statistic of a feature in ``toxic`` and ``other`` rows against independence of the label."""
+    both, rows = toxic + other, all_toxic + all_other
+    cells = ((toxic, both * all_toxic), (other, both * all_other), (F.lit(all_toxic) - toxic, (F.lit(rows) - both) * all_toxic), (F.lit(all_other) - other, (F.lit(rows) - both) * all_other))
+    return sum((F.when(seen > 0, 2 * seen * F.log(seen * rows / expected)).otherwise(F.lit(0.0)) for seen, expected in cells), F.lit(0.0))
+
+
 def fit(docs: DataFrame, labels: DataFrame) -> dict:
     """terms and models, from labelled rows of ``docs``."""
     import numpy as np
@@ -159,12 +171,12 @@ def fit(docs: DataFrame, labels: DataFrame) -> dict:
     n = {r["toxic"]: r["n"] for r in rows.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     if not (n.get(0) and n.get(1)):
         return {"terms": {}, "models": {}}
-    a, b = F.col("toxic") / F.lit(float(n[1])), F.col("other") / F.lit(float(n[0]))
-    summed = terms.groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("other").alias("other")).where(F.col("toxic") + F.col("other") >= 5)
-    spread = (a - b) * (a - b) / (a + b)
-    top = summed.withColumn("gain", spread).orderBy(F.desc("gain"), "term").limit(FEATURES).collect()
+    summed = common.cut(terms.groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("other").alias("other")).where(F.col("toxic") + F.col("other") >= LEAST_ROWS))
+    chance = 2 * math.log(max(summed.count(), 1))
+    marked_terms = summed.withColumn("gain", F.round(association(F.col("toxic"), F.col("other"), n[1], n[0]), 6))
+    top = marked_terms.where(F.col("gain") > chance).orderBy(F.desc("gain"), "term").limit(FEATURES).collect()
     index = {r["term"]: i for i, r in enumerate(top)}
-    abusive = {index[r["term"]] for r in top if r["toxic"] >= 5 and r["toxic"] >= ABUSIVE_SHARE * (r["toxic"] + r["other"])}
+    abusive = {index[r["term"]] for r in top if r["toxic"] >= LEAST_ROWS and r["toxic"] >= ABUSIVE_SHARE * (r["toxic"] + r["other"])}
     present = rows.mapInArrow(common.on_workers(__name__, "_present", terms=index), "doc_id long, terms array<int>, toxic int").orderBy("doc_id").collect()
     x = np.zeros((len(present), len(index)), dtype=np.float32)
     y = {name: np.zeros(len(present)) for name in CATEGORIES}

@@ -2,6 +2,7 @@ import hashlib
 import itertools
 import math
 import os
+import random
 import re
 import zlib
 
@@ -340,3 +341,35 @@ def test_pipeline_stages(spark):
             assert d.columns == columns and 0 < d.count() <= n
             n = d.count()
     assert d.select("doc_id").distinct().count() == n
+
+
+def test_toxicity_association_is_the_likelihood_ratio(spark):
+    rows = [(5, 0), (3, 7), (0, 5), (10, 90), (10, 0)]
+    all_toxic, all_other = 10, 90
+    got = spark.createDataFrame(rows, "a long, b long").select("a", "b", toxicity.association(F.col("a"), F.col("b"), all_toxic, all_other).alias("g")).collect()
+    for r in got:
+        want, n = 0.0, all_toxic + all_other
+        for has in (True, False):
+            t, o = (r["a"], r["b"]) if has else (all_toxic - r["a"], all_other - r["b"])
+            for seen, whole in ((t, all_toxic), (o, all_other)):
+                if seen:
+                    want += 2 * seen * math.log(seen * n / ((t + o) * whole))
+        assert abs(r["g"] - want) < 1e-9
+
+
+def test_toxicity_of_held_out_rows_from_a_small_sample(spark):
+    """Rows with a planted term are found and chance words bring in no others."""
+    rng = random.Random(4)
+    vocabulary = [f"wort{i}" for i in range(400)]
+    rows, marks = [], []
+    for i in range(400):
+        words = rng.choices(vocabulary, k=rng.choice([10, 80, 400]))
+        bad = i % 8 == 0
+        if bad:
+            words[::6] = rng.choices(["vile", "dreck", "odious"], k=len(words[::6]))
+        rows.append((i, " ".join(words)))
+        marks.append((i, int(bad)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    model = toxicity.fit(docs, spark.createDataFrame([m for m in marks if m[0] % 3], "doc_id long, toxic int"))
+    found = {r["doc_id"]: r["toxic"] for r in toxicity.score(docs, model).collect()}
+    assert [i for i, bad in marks if i % 3 == 0 and found[i] != bool(bad)] == []
