@@ -313,7 +313,7 @@ _mine("mine_events_lexical", "events_type", 1, 11, 20, 5, sql.mine_sql("events_t
 _mine("mine_brands_m2", "lineitem_brand", 1, 7, 50, 2, sql.near_pairs_sql("lineitem_brand", 1, 7, 50))
 _mine("mine_brands_m3", "lineitem_brand", 1, 33, 200, 3, None)
 _mine("mine_docs_m2", "documents", 20, 1, 10, 2, sql.near_pairs_sql("documents", 20, 1, 10))
-_mine("mine_docs_m3", "documents", 50, 1, 2, 3, None)
+_mine("mine_docs_m3", "documents", 40, 1, 20, 3, None)
 _mine("mine_unbounded_roles", "roles", 1, 1, 4, None, sql.mine_sql("roles", (2, 3), 1, 1, 4))
 _mine("mine_keyed_conversations", "conversations", 2, 1, 5, 2, sql.mine_sql("conversations", (2,), 2, 1, 5, True), keyed=True)
 _mine("mine_benchmark_m3", "benchmark", 3, 1, 20, 3, sql.mine_sql("benchmark", (2, 3), 3, 1, 20))
@@ -402,10 +402,12 @@ def _(spark, sf):
 # --- comparison of rankings on the benchmark passages: pairs, and larger sets for the size profile
 
 MIN_SUP, COH, COH_SQL = 2, Fraction(1, 50), (1, 50)
+#: Least frequency by method for the size profile.
+PROFILE_FREQ = {"window_freq": 30, "disjoint_freq": 4, "weighted_freq": 2}
 
 
-def _ours(spark, sf, m: int = 2, c=COH) -> DataFrame:
-    found = miner.mine_cohesive(seq_of(spark, sf, "benchmark"), MIN_SUP, c, m)
+def _ours(spark, sf, m: int = 2, c=COH, min_sup: int = MIN_SUP) -> DataFrame:
+    found = miner.mine_cohesive(seq_of(spark, sf, "benchmark"), min_sup, c, m)
     return compare.rank_patterns(compare.as_base(found), sup_sum=True)
 
 
@@ -442,8 +444,8 @@ def _(spark, sf):
 
 @query("size_profile")
 def _(spark, sf):
-    ours = _ours(spark, sf, 4, Fraction(1, 10))
-    theirs = [_theirs(spark, sf, m, 4, 4) for m in baselines.METHODS]
+    ours = _ours(spark, sf, 3, Fraction(1, 20), 3)
+    theirs = [_theirs(spark, sf, m, 3, f) for m, f in PROFILE_FREQ.items()]
     every = ours.select("method", "size", "rank")
     for t in theirs:
         every = every.unionByName(t.select("method", "size", "rank"))
