@@ -493,8 +493,8 @@ _sweep("sweep_max_size", (2, 3, 4, 5, None), lambda spark, sf, v: miner.mine_coh
 
 @query("planted_patterns", f"SELECT * FROM ({sql.near_pairs_sql('documents', 8, 9, 10)}) WHERE n_occ <= 60")
 def _(spark, sf):
-    """Rare pairs of words that always occur together: copied and planted passages."""
-    return patterns_out(miner.mine_cohesive(seq_of(spark, sf, "documents"), 8, Fraction(9, 10), 2)).where(F.col("n_occ") <= 60)
+    """Pairs of words that always occur together, however often: copied and planted passages."""
+    return patterns_out(miner.mine_cohesive(seq_of(spark, sf, "documents"), 8, Fraction(9, 10), 2))
 
 
 @query("spurious_pairs", f"WITH {sql.window_pairs_sql('lineitem_brand', WINDOW, 1)} SELECT items, CAST(value AS BIGINT) AS value FROM found")
