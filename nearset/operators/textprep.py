@@ -44,6 +44,26 @@ def drop_stop_words(toks: DataFrame, language: str = "english") -> DataFrame:
     return toks.join(F.broadcast(listed), "token", "left_anti").select("doc", "pos", "token")
 
 
+#: Languages with a stop-word list.
+LANGUAGES = {"da": "danish", "de": "german", "en": "english", "es": "spanish", "fi": "finnish", "fr": "french", "hu": "hungarian", "it": "italian", "nl": "dutch", "no": "norwegian", "pt": "portuguese", "ru": "russian", "sv": "swedish", "tr": "turkish"}
+
+
+def every_token(docs: DataFrame, stops: bool = True) -> DataFrame:
+    """(doc, pos, token) of all documents, without the stop words of each one's lang; where it is null or has no list, all stay."""
+    toks = docs.select(F.col("doc_id").alias("doc"), "lang", F.posexplode(token_array(F.col("text"))).alias("pos", "token"))
+    if stops:
+        listed = toks.sparkSession.createDataFrame([(code, w) for code, name in LANGUAGES.items() for w in stop_words(name)], "lang string, token string")
+        toks = toks.join(F.broadcast(listed), ["lang", "token"], "left_anti")
+    return toks.select("doc", "pos", "token")
+
+
+def every_sequence(docs: DataFrame, stems: bool = False) -> DataFrame:
+    """All documents of all languages as one running sequence in the order of their ids."""
+    toks = every_token(docs)
+    ranked = global_rank(stemmed(toks) if stems else toks, ["doc", "pos"])
+    return ranked.select(F.lit(WHOLE).alias("seq_id"), "t", F.col("token").alias("item"))
+
+
 def stem_udf():
     import pandas as pd
 

@@ -6,7 +6,7 @@ nearest positions are found pairwise. Sequences come from the tables in the same
 
 from __future__ import annotations
 
-from ..operators.textprep import stop_words
+from ..operators.textprep import LANGUAGES, stop_words
 
 TOKENS = r"regexp_extract_all(lower({0}), '\p{{L}}+')"
 
@@ -20,6 +20,13 @@ def _stops() -> str:
     return "(" + ", ".join(f"'{w}'" for w in stop_words()) + ")"
 
 
+def _every_token(stops: bool = True) -> str:
+    """(doc, token, pos) of all documents, without the stop words of each one's lang."""
+    listed = ", ".join(f"('{code}', '{w}')" for code, name in LANGUAGES.items() for w in stop_words(name))
+    every = _tokens("documents", "doc_id", "text")
+    return f"SELECT doc, token, pos FROM ({every}) JOIN documents d ON d.doc_id = doc WHERE NOT coalesce((d.lang, token) IN ({listed}), FALSE)" if stops else every
+
+
 def sequence_sql(name: str) -> str:
     """(seq_id, t, item) of a named sequence."""
 
@@ -44,6 +51,8 @@ def sequence_sql(name: str) -> str:
         return ranked("doc, pos", "token", f"({_tokens('benchmark', 'item_id', 'text')})")
     if name == "documents":
         return ranked("doc, pos", "token", f"({_tokens('documents', 'doc_id', 'text', "lang = 'en'")}) WHERE token NOT IN {_stops()} AND TRUE").replace(" AND TRUE WHERE token IS NOT NULL", "")
+    if name == "documents_all":
+        return ranked("doc, pos", "token", f"({_every_token()})")
     if name == "conversations":
         words = TOKENS.format("text")
         inner = f"SELECT conv_id, turn, unnest({words}) AS token, generate_subscripts({words}, 1) AS pos FROM conversations"

@@ -38,6 +38,8 @@ def seq_of(spark: SparkSession, sf: str, name: str) -> DataFrame:
         return textprep.corpus_sequence(t("benchmark"), id_column="item_id", language=None)
     if name == "documents":
         return textprep.corpus_sequence(t("documents").where(F.col("lang") == "en"))
+    if name == "documents_all":
+        return textprep.every_sequence(t("documents"))
     if name == "conversations":
         words = t("conversations").select("conv_id", "turn", F.posexplode(textprep.token_array(F.col("text"))).alias("pos", "token"))
         return sequence.to_sequence(words, "token", ["turn", "pos"], seq_id="conv_id")
@@ -121,8 +123,7 @@ def _(spark, sf):
 
 @query("corpus_stats_stemmed")
 def _(spark, sf):
-    docs = load(spark, sf, "documents").where(F.col("lang") == "en")
-    return sequence.sequence_stats(textprep.corpus_sequence(docs, stems=True)).select("length", "alphabet")
+    return sequence.sequence_stats(textprep.every_sequence(load(spark, sf, "documents"), stems=True)).select("length", "alphabet")
 
 
 @query("pages_text_stats", "SELECT count(*) AS pages, CAST(sum(len(" + sql.TOKENS.format(r"regexp_replace(regexp_replace(html, '<(script|style)\b[^>]*>.*?</(script|style)\s*>', ' ', 'gis'), '<!--.*?-->|<[^>]*>', ' ', 'gs')") + ")) AS BIGINT) AS tokens FROM pages")
@@ -313,7 +314,7 @@ _mine("mine_events_lexical", "events_type", 1, 11, 20, 5, sql.mine_sql("events_t
 _mine("mine_brands_m2", "lineitem_brand", 1, 7, 50, 2, sql.near_pairs_sql("lineitem_brand", 1, 7, 50))
 _mine("mine_brands_m3", "lineitem_brand", 1, 33, 200, 3, None)
 _mine("mine_docs_m2", "documents", 20, 1, 10, 2, sql.near_pairs_sql("documents", 20, 1, 10))
-_mine("mine_docs_m3", "documents", 40, 1, 20, 3, None)
+_mine("mine_docs_m3", "documents_all", 40, 1, 20, 3, None)
 _mine("mine_unbounded_roles", "roles", 1, 1, 4, None, sql.mine_sql("roles", (2, 3), 1, 1, 4))
 _mine("mine_keyed_conversations", "conversations", 2, 1, 5, 2, sql.mine_sql("conversations", (2,), 2, 1, 5, True), keyed=True)
 _mine("mine_benchmark_m3", "benchmark", 3, 1, 20, 3, sql.mine_sql("benchmark", (2, 3), 3, 1, 20))
@@ -390,8 +391,8 @@ def _base(name: str, table: str, method: str, min_freq: float, m: int, oracle: s
 
 
 _base("mine_window_freq", "documents", "window_freq", 300, 2, f"WITH {sql.window_pairs_sql('documents', WINDOW, 300)} SELECT items, value, sup_sum FROM found")
-_base("mine_disjoint_freq", "documents", "disjoint_freq", 30, 3)
-_base("mine_weighted_freq", "documents", "weighted_freq", 8, 3)
+_base("mine_disjoint_freq", "documents_all", "disjoint_freq", 30, 3)
+_base("mine_weighted_freq", "documents_all", "weighted_freq", 8, 3)
 
 
 @query("fp_growth_cross_check", f"WITH {sql.window_pairs_sql('orders_priority', 4, 1)} SELECT items, CAST(value AS BIGINT) AS value FROM found")
@@ -458,10 +459,10 @@ def _top5(name: str, make):
         return make(spark, sf).select("rank", joined().alias("items"), F.col("size"), F.round("value", 6).alias("value"))
 
 
-_top5("top5_cohesive", lambda spark, sf: compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq_of(spark, sf, "documents"), 8, Fraction(3, 10), 2)), sup_sum=True, top=5))
-_top5("top5_window_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents"), "window_freq", WINDOW, 1000, 5), top=5))
-_top5("top5_disjoint_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents"), "disjoint_freq", WINDOW, 100, 5), top=5))
-_top5("top5_weighted_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents"), "weighted_freq", WINDOW, 25, 5), top=5))
+_top5("top5_cohesive", lambda spark, sf: compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq_of(spark, sf, "documents_all"), 8, Fraction(3, 10), 2)), sup_sum=True, top=5))
+_top5("top5_window_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "window_freq", WINDOW, 1000, 5), top=5))
+_top5("top5_disjoint_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "disjoint_freq", WINDOW, 100, 5), top=5))
+_top5("top5_weighted_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "weighted_freq", WINDOW, 25, 5), top=5))
 
 
 @query("explain_pattern")
@@ -527,6 +528,42 @@ def _(spark, sf):
     return out
 
 
+# --- queries on English documents, over all documents
+
+
+def _every(name: str, make, oracle: str | None = None):
+    """The query ``name`` over all documents; the SQL is that of ``name`` over the other sequence."""
+    query(f"{name}_all", oracle or SQL[name].replace(sql.sequence_sql("documents"), sql.sequence_sql("documents_all")))(make)
+
+
+def _every_frequent(spark, sf, min_sup: int):
+    seq = seq_of(spark, sf, "documents_all")
+    freq = support.frequent_items(seq, min_sup)
+    return support.restrict(seq, freq), freq
+
+
+def _every_postings(spark, sf):
+    seq, freq = _every_frequent(spark, sf, 100)
+    return support.postings(seq).join(freq, ["seq_id", "rank"]).select("item", F.concat_ws(",", F.transform("ts", lambda t: t.cast("string"))).alias("ts"))
+
+
+def _every_restricted(spark, sf):
+    seq, freq = _every_frequent(spark, sf, 50)
+    return seq.join(freq, ["seq_id", "rank"]).select("t", "item")
+
+
+_every("tokens", lambda spark, sf: textprep.every_token(load(spark, sf, "documents"), stops=False).select("doc", "token", F.col("pos").cast("long").alias("pos")), sql._every_token(False))
+_every("stop_words_removed", lambda spark, sf: textprep.every_token(load(spark, sf, "documents")).groupBy("doc").agg(F.count(F.lit(1)).alias("n")), f"SELECT doc, count(*) AS n FROM ({sql._every_token()}) GROUP BY doc")
+_every("corpus_stats", lambda spark, sf: sequence.sequence_stats(seq_of(spark, sf, "documents_all")).select("length", "alphabet"))
+_every("item_support", lambda spark, sf: support.item_support(seq_of(spark, sf, "documents_all")).select("item", "sup"))
+_every("frequent_items", lambda spark, sf: support.frequent_items(seq_of(spark, sf, "documents_all"), 20).select("item", "sup", F.col("rank").cast("long").alias("rank")))
+_every("restricted_sequence", _every_restricted)
+_every("postings", _every_postings)
+_every("mine_docs_m2", lambda spark, sf: patterns_out(miner.mine_cohesive(seq_of(spark, sf, "documents_all"), 20, Fraction(1, 10), 2)))
+_every("mine_window_freq", lambda spark, sf: base_out(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "window_freq", WINDOW, 300, 2)))
+_every("planted_patterns", lambda spark, sf: patterns_out(miner.mine_cohesive(seq_of(spark, sf, "documents_all"), 8, Fraction(9, 10), 2)), sql.near_pairs_sql("documents_all", 8, 9, 10))
+
+
 def flagship(spark: SparkSession, sf: str) -> DataFrame:
     return patterns_out(miner.mine_cohesive(seq_of(spark, sf, "events_type"), 1, Fraction(1, 2), 5))
 

@@ -12,3 +12,10 @@ def test_planted_pairs_of_many_copies_stay(spark, tmp_path):
     sf = documents(spark, tmp_path, [("en", f"zebra quartz filler{chr(97 + i % 26)}{chr(97 + i // 26)}") for i in range(40)])
     found = {r["items"]: (r["n_occ"], r["cohesion"]) for r in Q["planted_patterns"](spark, sf).collect()}
     assert found == {"quartz|zebra": (80, 1.0)}
+
+
+def test_documents_of_all_languages_take_part(spark, tmp_path):
+    sf = documents(spark, tmp_path, [("en", "the zebra"), ("de", "und zebra"), (None, "und the"), ("xx", "quartz")])
+    found = {r["item"]: r["sup"] for r in Q["item_support_all"](spark, sf).collect()}
+    assert found == {"zebra": 2, "und": 1, "the": 1, "quartz": 1}
+    assert Q["corpus_stats_all"](spark, sf).first()["length"] == 5 == Q["corpus_stats_stemmed"](spark, sf).first()["length"]
