@@ -156,12 +156,12 @@ def nearest(rows: DataFrame, is_query: Column, k: int, share: float = SHARE, tre
         packed = "block long, ids binary, vectors binary"
         n_queries = -(-most["queries"] // BLOCK_QUERIES)
         row_blocks = rows.repartition(-(-most["rows"] // BLOCK_ROWS)).mapInArrow(pack, packed)
-        query_blocks = common.cut(rows.where(is_query).repartition(n_queries).mapInArrow(pack, packed))
+        query_blocks = common.cut(rows.where(is_query).dropDuplicates(["vec_id", "embedding"]).repartition(n_queries).mapInArrow(pack, packed))
         meets = row_blocks.select("ids", "vectors", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_queries - 1).cast("long"))).alias("block"))
         pairs = meets.join(query_blocks.select("block", F.col("ids").alias("query_ids"), F.col("vectors").alias("queries")), "block")
         run = common.on_workers(__name__, "_search", k=k, share=share, trees=trees, bits=bits)
         merged = pairs.select("ids", "vectors", "query_ids", "queries").mapInArrow(run, schema)
-    # repeated query rows find the same neighbours; a row found for each of them counts once
+    # repeated query rows were searched once: else each of their neighbours would come as often
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return merged.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
