@@ -10,13 +10,29 @@ from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's spark.checkpoint.dir; a local folder only where none is set, as in tests."""
+    """The cluster's spark.checkpoint.dir. Where none is set, a local folder on a local master, else RuntimeError."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="nearset-"))
+        shared = spark.conf.get("spark.checkpoint.dir", None)
+        if shared is None and not (sc.master == "local" or sc.master.startswith("local[")):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="nearset-"))
     return sc.getCheckpointDir()
 
 
+def clear(spark: SparkSession) -> None:
+    """Deletes what this application has materialised (its own folder under the checkpoint folder).
+
+    To be called once results are written: DataFrames made before can no longer be read.
+    """
+    folder = spark.sparkContext.getCheckpointDir()
+    if folder:
+        path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+        system = path.getFileSystem(spark._jsc.hadoopConfiguration())
+        system.delete(path, True)
+        system.mkdirs(path)
+
+
 def cut(df: DataFrame) -> DataFrame:
     """``df`` materialised in the shared folder; its lineage ends there and survives lost executors."""
     shared_folder(df.sparkSession)
