@@ -28,7 +28,7 @@ class Encoder:
     """Ids as the tokenizers library gives them for its byte-level BPE file.
 
     tiktoken merges over the same vocabulary's ranks at several times the speed, with the same ids; a text
-    that holds the string of a special token goes to the tokenizers library.
+    that holds the string of a special token, or that tiktoken gives up on, goes to the tokenizers library.
     """
 
     def __init__(self, path: str, ranks_path: str, pattern: str):
@@ -45,13 +45,17 @@ class Encoder:
         self.path, self.library = path, None
 
     def ids(self, text: str) -> list[int]:
-        if any(s in text for s in self.special):
-            if self.library is None:
-                from tokenizers import Tokenizer
-
-                self.library = Tokenizer.from_file(self.path)
-            return self.library.encode(text, add_special_tokens=False).ids
-        return self.fast.encode_ordinary(text)
+        if not any(s in text for s in self.special):
+            try:
+                return self.fast.encode_ordinary(text)
+            except BaseException as e:  # its pattern engine gives up on very long runs, such as a million spaces
+                if type(e).__name__ != "PanicException":
+                    raise
+        if self.library is None:
+            from tokenizers import Tokenizer
+
+            self.library = Tokenizer.from_file(self.path)
+        return self.library.encode(text, add_special_tokens=False).ids
 
 
 def _pieces(batches, path: str, ranks_path: str, pattern: str, capacity: int, end_id: int):
