@@ -34,11 +34,23 @@ ENDS = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td"
 TRAIN_PAGES, EPOCHS = 700, 8
 
 
-@functools.lru_cache(4096)
+#: Elements that do not end an open head.
+HEAD = frozenset("head base basefont bgsound link meta title noscript noframes style script template".split())
+#: Longer class and id values are read anew each time, so that the kept ones stay small.
+KEPT_VALUE = 200
+
+
 def _names(value: str) -> tuple[str, ...]:
+    return _kept_words(value) if len(value) <= KEPT_VALUE else _words_of(value)
+
+
+def _words_of(value: str) -> tuple[str, ...]:
     return tuple({w for w in re.split(r"[^a-z]+", re.sub(r"([a-z])([A-Z])", r"\1-\2", value).lower()) if len(w) > 1})
 
 
+_kept_words = functools.lru_cache(4096)(_words_of)
+
+
 class _Reader(HTMLParser):
     """Collects (text, features) of the blocks of one page."""
 
@@ -52,6 +64,8 @@ class _Reader(HTMLParser):
         self.linked = self.hidden = 0
 
     def handle_starttag(self, tag, attrs):
+        if self.count["head"] and self.hidden == 1 and tag not in HEAD:
+            self._close("head", ())
         if tag == "br":
             self.handle_data(" ")
         if tag in BLOCK:
@@ -67,7 +81,7 @@ class _Reader(HTMLParser):
         names = [f"in:{tag}"]
         for key, value in attrs:
             if key in ("class", "id", "role") and value:
-                names += [f"name:{w}" for w in _names(value[:400])]
+                names += [f"name:{w}" for w in _names(value)]
         self.open.append((tag, tuple(names)))
         self.count[tag] += 1
         self.active.update(names)
@@ -107,8 +121,9 @@ class _Reader(HTMLParser):
             if self.count["a"]:
                 self.linked += len(data)
 
-    def unknown_decl(self, data):
-        pass
+    def parse_marked_section(self, i, report=1):
+        """A marked section is a comment up to the next ">", whatever its keyword."""
+        return self.parse_bogus_comment(i, 0)
 
     def flush(self) -> None:
         if self.text:
