@@ -40,13 +40,29 @@ def call(module: str, function: str, *args, **kwargs):
 
 
 def ensure_checkpoint_dir(spark: SparkSession) -> None:
-    """Use the cluster's spark.checkpoint.dir; only where it is unset (tests on one machine) take a local folder."""
+    """Use the cluster's spark.checkpoint.dir; where it is unset, a local folder on a local master, else RuntimeError."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
         shared = spark.conf.get("spark.checkpoint.dir", None)
+        if shared is None and not (sc.master == "local" or sc.master.startswith("local[")):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="nearset-checkpoint-"))
 
 
+def delete(spark: SparkSession, path: str) -> None:
+    """Removes a folder, wherever it lies."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def own_name(df: DataFrame, name: str) -> str:
+    """``name``, with underscores put before it until no column of ``df`` has it, in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
+
+
 def cut(df: DataFrame) -> DataFrame:
     """Materialise ``df`` in the shared checkpoint folder: lineage ends there and survives lost executors."""
     ensure_checkpoint_dir(df.sparkSession)
@@ -54,24 +70,21 @@ def cut(df: DataFrame) -> DataFrame:
 
 
 def slots(df: DataFrame, group: str, order: list[str], out: str = "slot") -> DataFrame:
-    """Gapless numbers from 0 within each ``group``, for groups of any size.
+    """Gapless numbers from 0 within each ``group``, in the order of ``order`` (nulls first), for groups of any size.
 
-    Rows are dealt to (group, bucket) by a hash of ``order``; each bucket is numbered on its own and then
-    shifted by the sizes of the buckets before it, so that no task holds a whole group. The offsets are
-    (#groups x #buckets) rows, summed before they are shuffled. Rows equal in all ``order`` columns get
-    numbers in any order. ``df`` must be deterministic in ``group`` and ``order``.
+    Rows are dealt to ranges of (group, order) and sorted there; a row's number is its place in its range, less
+    the place where its group begins there, plus the group's rows in the ranges before. There are (#groups +
+    #ranges) of these offsets at most, which are broadcast: groups must be few. Rows equal in all ``order``
+    columns are split between ranges too, and get numbers in any order. ``df`` is materialised.
     """
     from pyspark.sql import Window
 
-    n = max(8, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    dealt = df.withColumn("_bucket", F.pmod(F.xxhash64(*order), F.lit(n)))
-    sizes = dealt.groupBy(group, "_bucket").agg(F.count(F.lit(1)).alias("_size"))
-    before = Window.partitionBy(group).orderBy("_bucket").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sizes.select(F.col(group).alias("_group"), F.col("_bucket").alias("_b"), F.coalesce(F.sum("_size").over(before), F.lit(0)).alias("_from"))
-    within = Window.partitionBy(group, "_bucket").orderBy(*order)
-    numbered = dealt.withColumn("_n", F.row_number().over(within) - 1)
-    return (
-        numbered.join(offsets, F.col(group).eqNullSafe(F.col("_group")) & (F.col("_bucket") == F.col("_b")))
-        .withColumn(out, (F.col("_n") + F.col("_from")).cast("long"))
-        .drop("_bucket", "_n", "_group", "_b", "_from")
-    )
+    nth = F.monotonically_increasing_id()  # partition number in the bits above 33, place within it below
+    keys = [group, *order, "_nth"]
+    marked = cut(df.withColumn("_nth", nth).repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("_place", nth))
+    part = F.shiftright("_place", 33)
+    sizes = marked.groupBy(F.col(group).alias("_group"), part.alias("_part")).agg(F.count(F.lit(1)).alias("_size"), F.min("_place").alias("_first"))
+    before = Window.partitionBy("_group").orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each range
+    offsets = sizes.select("_group", "_part", (F.coalesce(F.sum("_size").over(before), F.lit(0)) - F.col("_first")).alias("_from"))
+    joined = marked.join(F.broadcast(offsets), F.col(group).eqNullSafe(F.col("_group")) & (part == F.col("_part")))
+    return joined.withColumn(out, (F.col("_place") + F.col("_from")).cast("long")).drop("_nth", "_place", "_group", "_part", "_from")
