@@ -9,8 +9,8 @@ A term is a word with up to four words before it (so that texts of a few words h
 the number of times it occurs. Words are maximal runs without ASCII white space, A-Z in lower case.
 
 Defined results: a null text counts as empty; a text without words has a signature of its own, equal only to
-itself; equal texts have equal signatures. Documents are ordered by doc_id (null first), then text; the last
-one is followed by the first, and a single one by itself.
+itself; equal texts have equal signatures. Documents are ordered by doc_id (of any type with an order; null
+first), then text; the last one is followed by the first, and a single one by itself.
 """
 
 from __future__ import annotations
@@ -23,6 +23,8 @@ from pyspark.sql import functions as F
 from . import common
 
 SAMPLES, WORDS, SEED = 64, 5, 20
+#: Texts' bytes of a range; rows sampled for the ranges' bounds, and for each range at least; code points of texts in bounds.
+RANGE_BYTES, SAMPLE, EACH, HEAD = 1 << 26, 8192, 8, 32
 #: Terms whose draws are made at a time; the table fits a core's cache.
 BLOCK = 512
 
@@ -215,43 +217,55 @@ def _stream(batches, samples: int, words: int):
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, kinds, strict=True)], names=names)
 
 
+def _edges(sample: list, n: int, first) -> list:
+    """At most n - 1 keys that cut the sample's (key, size) rows into parts of about equal size; none is ``first``."""
+    sample.sort()
+    whole, seen, edges = sum(size for _, size in sample), 0, []
+    for key, size in sample:
+        if seen * n >= whole * (len(edges) + 1) and key != first and (not edges or key > edges[-1]):
+            edges.append(key)
+        seen += size
+    return edges
+
+
 def fingerprint_edits(df: DataFrame, samples: int = SAMPLES, words: int = WORDS, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited and near_next of each row.
 
-    Rows are dealt to ranges of doc_id whose bounds (two for each shuffle partition) come from a quantile
-    summary of the ids; the first row of a range goes to the range before it too, so that each row meets the
-    next one after a single shuffle of the texts.
+    Rows are dealt to ranges of (doc_id, text), each of about RANGE_BYTES of texts or less, whose bounds come from
+    a sample of the rows (ids, lengths and beginnings of texts); the first row of a range goes to the range before
+    it too, so that each row meets the next one after a single shuffle of the texts.
     """
     import pandas as pd
 
     spark = df.sparkSession
     rows = df.select(F.col(id_column).alias("doc_id"), F.coalesce(F.col(text_column), F.lit("")).alias("text"))
-    n = 2 * max(4, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    found = rows.agg(F.percentile_approx("doc_id", [i / n for i in range(n)], 100 * n).alias("q"), F.min("doc_id").alias("first"), F.count(F.when(F.col("doc_id").isNull(), 1)).alias("nulls")).first()
-    bounds = sorted({*(found["q"] or []), *([found["first"]] if found["first"] is not None else [])})
-    # range 0 holds the null ids, if any, and the ids before the second bound
-    inner = bounds[0 if found["nulls"] and bounds else 1 :]
-    first = None if found["nulls"] else found["first"]
-
-    def targets(ids):
-        import numpy as np
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    known = F.col("doc_id").isNotNull()
+    # the key without nulls: Arrow would make floats of longs with nulls
+    key = (known.cast("int").alias("known"), F.coalesce("doc_id", F.lit(0).cast(kind)).alias("id"), F.substring("text", 1, HEAD).alias("head"))
+    found = rows.agg(F.min(F.struct(*key)).alias("first"), F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text").cast("long")).alias("bytes")).first()
+    first = tuple(found["first"]) if found["n"] else None
+    n = max(2 * max(4, int(spark.conf.get("spark.sql.shuffle.partitions"))), -(-(found["bytes"] or 0) // RANGE_BYTES))
+    sample = rows.select(*key, (F.octet_length("text") + 1).alias("size")).orderBy(F.xxhash64("known", "id", "head")).limit(max(SAMPLE, EACH * n)).collect()
+    edges = _edges([((r["known"], r["id"], r["head"]), r["size"]) for r in sample], n, first)
+
+    def targets(known, ids, heads):
+        from bisect import bisect_right
+
         import pandas as pd
 
-        null = ids.isna().to_numpy()
-        value = ids.fillna(0).astype("int64").to_numpy()
-        edges = np.array(inner, dtype=np.int64)
-        at = np.where(null, 0, np.searchsorted(edges, value, side="right"))
-        opens = ~null & np.isin(value, edges)
-        initial = null if first is None else ~null & (value == first)
-        # a row's own range, the one it also closes (as 1 + range, negated), and the last range for the first row
-        return pd.Series([[int(a)] + [-int(a)] * bool(o) + [-len(edges) - 1] * bool(i) for a, o, i in zip(at, opens, initial, strict=True)])
-
-    targets.__annotations__ = {"ids": pd.Series, "return": pd.Series}
-    dealt = rows.withColumn("to", F.explode(F.pandas_udf(targets, "array<int>")("doc_id")))
+        def of(key):
+            at = bisect_right(edges, key)
+            # a row's own range, the one it also closes (as 1 + range, negated), and the last range for the first row
+            return [at] + ([-at] if at and edges[at - 1] == key else []) + ([-len(edges) - 1] if key == first else [])
+
+        return pd.Series([of(key) for key in zip(known.tolist(), ids.tolist(), heads.tolist(), strict=True)])
+
+    targets.__annotations__ = {"known": pd.Series, "ids": pd.Series, "heads": pd.Series, "return": pd.Series}
+    dealt = rows.withColumn("to", F.explode(F.pandas_udf(targets, "array<int>")(*key)))
     late = F.col("to") < 0
     placed = dealt.select(F.when(late, -F.col("to") - 1).otherwise(F.col("to")).alias("part"), late.alias("late"), "doc_id", "text")
     ordered = placed.repartition("part").sortWithinPartitions("part", "late", "doc_id", "text")
-    kind = rows.schema["doc_id"].dataType.simpleString()
     schema = f"doc_id {kind}, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
     return ordered.mapInArrow(common.on_workers(__name__, "_stream", samples=samples, words=words), schema)
 
