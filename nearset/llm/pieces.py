@@ -4,7 +4,7 @@ A chunk of text starts as single characters. All adjacent pairs whose concatenat
 agenda ordered by score (ties: leftmost); the best is merged and its two new neighbours join the agenda,
 until no pair is left. Characters outside the vocabulary become byte pieces. Results of chunks are kept in
 a bounded table, since words repeat; whatever is newly merged in an Arrow batch is compared with the
-sentencepiece library before the batch is returned.
+sentencepiece library, ids and decoded text, before the batch is returned.
 
 Defined results: a null text counts as empty; an empty text has no ids and decodes to the empty text;
 repeated rows give repeated results; very long texts and texts without spaces are encoded whole.
@@ -219,17 +219,20 @@ def _verify_chunks(known: _Table, library, check: str) -> None:
     fresh, known.fresh = known.fresh, []
     if check == "none":
         return
-    fresh = [c for c in fresh if c.startswith(SPACE)]  # the library puts a space mark before any text
-    for c, ids in zip(fresh, library.encode([c[1:].replace(SPACE, " ") for c in fresh], num_threads=1), strict=True):
-        if ids and known[c][1] != ",".join(map(str, ids)):
+    # no piece crosses a chunk's ends, so each is compared behind a line end, which lets it start with any character
+    before = library.encode("\n")
+    begun = library.decode(before)
+    found = library.encode(["\n" + c.replace(SPACE, " ") for c in fresh], num_threads=1)
+    for c, ids, back in zip(fresh, found, library.decode(found, num_threads=1) if fresh else (), strict=True):
+        if ids[: len(before)] != before or known[c][1] != ",".join(map(str, ids[len(before) :])) or begun + known[c][2] != back:
             raise ValueError(f"differs from the library on {c!r}")
 
 
 def encode_pieces(df: DataFrame, path: str, id_column: str = "doc_id", text_column: str = "text", table_limit: int = 500_000, check: str = "chunks") -> DataFrame:
     """id, n_tokens, ids_text (decimal ids joined by commas) and decoded (the text made from those ids) of each row.
 
-    ``check``: "chunks" compares each newly merged chunk with the library in its Arrow batch, "texts" each
-    whole text and its decoding, "none" nothing. ``table_limit`` bounds a worker's table of chunks.
+    ``check``: "chunks" compares each newly merged chunk and its decoding with the library in its Arrow batch,
+    "texts" also each whole text and its decoding, "none" nothing. ``table_limit`` bounds a worker's table of chunks.
     """
     rows = df.select(F.col(id_column).alias("doc_id"), F.col(text_column).alias("text"))
     kind = rows.schema["doc_id"].dataType.simpleString()
