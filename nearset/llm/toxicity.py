@@ -177,7 +177,9 @@ def fit(docs: DataFrame, labels: DataFrame) -> dict:
     top = marked_terms.where(F.col("gain") > chance).orderBy(F.desc("gain"), "term").limit(FEATURES).collect()
     index = {r["term"]: i for i, r in enumerate(top)}
     abusive = {index[r["term"]] for r in top if r["toxic"] >= LEAST_ROWS and r["toxic"] >= ABUSIVE_SHARE * (r["toxic"] + r["other"])}
-    present = rows.mapInArrow(common.on_workers(__name__, "_present", terms=index), "doc_id long, terms array<int>, toxic int").orderBy("doc_id").collect()
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    present = rows.mapInArrow(common.on_workers(__name__, "_present", terms=index), f"doc_id {kind}, terms array<int>, toxic int").collect()
+    present.sort(key=lambda r: (r["doc_id"], r["terms"]))
     x = np.zeros((len(present), len(index)), dtype=np.float32)
     y = {name: np.zeros(len(present)) for name in CATEGORIES}
     for k, r in enumerate(present):
