@@ -23,9 +23,9 @@ from pyspark.sql import functions as F
 
 from . import common
 
-TREES, BITS, SHARE, SEED = 32, 32, 0.55, 11
-#: Candidates of a block are so many at least, if it has them.
-LEAST = 1000
+TREES, BITS, SHARE, SEED = 256, 24, 0.4, 11
+#: A query's candidates in a block are at least so many times the neighbours wanted, if it has them.
+TIMES = 15
 BLOCK_ROWS, BLOCK_QUERIES = 16384, 1024
 
 
@@ -52,17 +52,16 @@ def _pack(batches):
 
 
 def hash_strings(x, trees: int, bits: int):
-    """The hash string of each row (columns) in each tree (rows), first bit highest."""
+    """The hash string of each row (columns) in each tree (rows), first bit highest; 8, 16, 24 or 32 bits."""
     import numpy as np
 
     planes = np.random.default_rng(SEED).standard_normal((x.shape[1], trees * bits)).astype(np.float32)
     x = x.astype(np.float32)
-    place = np.uint64(1) << np.arange(bits - 1, -1, -1).astype(np.uint64)
-    out = np.zeros((trees, len(x)), dtype=np.uint64)
+    out = np.zeros((trees, len(x)), dtype=np.uint32)
     for at in range(0, len(x), 2048):
         signs = (x[at : at + 2048] @ planes > 0).reshape(-1, trees, bits)
-        for t in range(trees):
-            out[t, at : at + 2048] = signs[:, t] @ place
+        for byte in range(0, bits, 8):
+            out[:, at : at + 2048] = out[:, at : at + 2048] << np.uint32(8) | np.packbits(signs[:, :, byte : byte + 8], axis=2)[:, :, 0].T
     return out
 
 
@@ -80,34 +79,29 @@ class Forest:
         """First and last + 1 place, in each tree, of the rows that share ``length`` bits with each query."""
         import numpy as np
 
-        rest = np.uint64((1 << (self.bits - length)) - 1)
+        rest = np.uint32((1 << (self.bits - length)) - 1)
         low, high = strings & ~rest, strings | rest
         return np.stack([np.searchsorted(k, s) for k, s in zip(self.keys, low, strict=True)]), np.stack([np.searchsorted(k, s, side="right") for k, s in zip(self.keys, high, strict=True)])
 
-    def candidates(self, queries, share: float):
+    def candidates(self, queries, share: float, k: int):
         """Rows under the prefixes of each query, in step from the longest shared prefix up."""
         import numpy as np
 
         trees, n = self.keys.shape
         strings = hash_strings(queries, trees, self.bits)
         seen = np.zeros((len(queries), n), dtype=bool)
-        found = np.zeros(len(queries), dtype=np.int64)
-        wanted = min(n, max(LEAST, int(np.ceil(share * n))))
-        was = None
+        wanted = min(n, max(TIMES * k, int(np.ceil(share * n))))
+        waiting = np.arange(len(queries))
         for length in range(self.bits, -1, -1):
-            first, end = self._under(strings, length)
-            if was is None:
-                was = first.copy(), first.copy()
-            grown = (first < was[0]) | (end > was[1])
-            for q in np.flatnonzero((found < wanted) & grown.any(axis=0)):
-                row = seen[q]
-                for t in np.flatnonzero(grown[:, q]):
-                    order = self.order[t]
-                    row[order[first[t, q] : was[0][t, q]]] = True
-                    row[order[was[1][t, q] : end[t, q]]] = True
-                found[q] = np.count_nonzero(row)
-            was = first, end
-            if (found >= wanted).all():
+            first, end = self._under(strings[:, waiting], length)
+            # a prefix's rows are among those of a shorter one, so a level is gathered only if it can have enough
+            done = np.zeros(len(waiting), dtype=bool)
+            for j in np.flatnonzero((end - first).sum(axis=0) >= wanted):
+                row = seen[waiting[j]]
+                row[np.concatenate([o[a:b] for o, a, b in zip(self.order, first[:, j], end[:, j], strict=True)])] = True
+                done[j] = np.count_nonzero(row) >= wanted
+            waiting = waiting[~done]
+            if not len(waiting):
                 break
         return seen
 
@@ -115,7 +109,7 @@ class Forest:
         """(query id, id, score) of each query's best ``k`` candidates of this block."""
         import numpy as np
 
-        for q, own, seen in zip(queries, query_ids, self.candidates(queries, share), strict=True):
+        for q, own, seen in zip(queries, query_ids, self.candidates(queries, share, k), strict=True):
             at = np.flatnonzero(seen & (ids != own))
             if not len(at):
                 continue
