@@ -1,17 +1,20 @@
-"""SimHash near-duplicates through an index of positional bytes with count filtering.
+"""SimHash near-duplicates through an inverted index of positional bytes with count filtering.
 
 Two 64-bit fingerprints that differ in at most 3 bits differ in at most 3 of their 8 bytes, so they share at
-least 5 positional bytes: that is the guaranteed minimum a pair must reach to be verified. The index's
-postings are keyed by byte positions and values together, one posting list for each choice of 5 of the 8
-positions, so that every pair with the minimum meets in a list and no list of a single frequent byte has to
-be walked. Fingerprints that share all five bytes differ in three bytes at most: a posting list cannot
-exceed 2**24 distinct entries, whatever the corpus. Within a list shared bytes are tallied per pair, pairs
-that reach the minimum are verified by the number of differing bits, and only links that join two parts
-not yet joined leave the list, one per member at most.
+least 5 positional bytes: that is the guaranteed minimum. Of 5 positions 3 lie in the same half of the 8, so every
+such pair meets in a posting list of 3 positional bytes of one half; there are 4 choices of them in each half, 8
+postings a fingerprint. In a list, shared positional bytes are tallied per pair over all 8 positions; pairs that
+reach the minimum are verified by the number of differing bits.
+
+A list of over LONG members is not compared: its members share 3 bytes and need 2 more of the other 5, so one
+of any 4 of these, and are dealt to lists of one byte more for each of 4 positions, and once again if those are
+long. What shares 5 bytes has 24 bits left, so that such a list cannot exceed 2**24 members whatever the corpus;
+a long one looks up all values within 3 bits of each member. Only links that join two parts not yet joined leave
+a list, one per member at most.
 
 Defined results: a text without words, or null, has fingerprint zero and links like any other; equal texts
 have equal fingerprints; a null doc_id is no node: it gets its fingerprint and a null component; repeated
-doc_ids share their component.
+doc_ids share their component; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -28,8 +31,8 @@ from .components import connected_components
 BITS, DISTANCE, WORDS, SEED = 64, 3, 3, 42
 POSITIONS = BITS // 8
 SHARED = POSITIONS - DISTANCE
-#: Lists longer than this are compared by looking up all neighbours instead of all pairs.
-PROBE_FROM = 40_000
+#: Longer lists are split by another byte.
+LONG = 4096
 
 _upper = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 _words = re.compile(rb"[^\x20\x09-\x0D]+").findall
@@ -98,17 +101,17 @@ def _parts(block):
                     break
                 part[:] = up
 
-    if n <= PROBE_FROM:
+    if n <= LONG:
+        columns = np.ascontiguousarray(block.view(np.uint8).reshape(n, POSITIONS).T)
         rows = max(1, 4_000_000 // n)
-        as_bytes = block.view(np.uint8).reshape(n, POSITIONS)
         for i in range(0, n, rows):
-            head = slice(i, i + rows)
-            near = np.bitwise_count(block[head, None] ^ block[None, i:]) <= DISTANCE
-            a, b = np.nonzero(near)
-            a, b = a + i, b + i
-            a, b = a[a < b], b[a < b]
-            shared = (as_bytes[a] == as_bytes[b]).sum(axis=1) >= SHARED
-            join(a[shared], b[shared])
+            tally = np.zeros((min(rows, n - i), n - i), dtype=np.uint8)
+            for c in columns:
+                tally += c[i : i + rows, None] == c[None, i:]
+            a, b = np.nonzero(tally >= SHARED)
+            a, b = a[a < b] + i, b[a < b] + i
+            near = np.bitwise_count(block[a] ^ block[b]) <= DISTANCE
+            join(a[near], b[near])
         return part
     order = np.argsort(block)
     ordered = block[order]
@@ -123,55 +126,97 @@ def _parts(block):
     return part
 
 
+def _key(mask: int, fp):
+    """The positions of ``mask`` in bits 40 to 47, under them the fingerprints' bytes at these (5 at most)."""
+    import numpy as np
+
+    part = np.zeros(len(fp), dtype=np.int64)
+    for p in range(POSITIONS):
+        if mask >> p & 1:
+            part = part << 8 | (fp >> np.int64(8 * p) & 255)
+    return part | np.int64(mask << 40)
+
+
+def _longer(mask: int) -> list[int]:
+    """``mask`` with one more position, for as many of the others as leave no pair with the minimum apart."""
+    others = [p for p in range(POSITIONS) if not mask >> p & 1]
+    return [mask | 1 << p for p in others[: len(others) - (SHARED - mask.bit_count()) + 1]]
+
+
 def _walk(batches):
-    """Sorted (key, fp, id) rows -> links (u, v) of ids that join the parts of each posting list."""
+    """Sorted (key, fp, id) rows -> links (u, v) of ids that join the parts of each list, and the members (key, fp,
+    id) of the longer keys that a long list is split by."""
     import numpy as np
     import pyarrow as pa
 
-    left = [np.empty(0, np.int64)] * 3
+    names = ["u", "v", "key", "fp", "id"]
 
     def links(key, fp, node):
-        ends = np.flatnonzero(np.diff(key)) + 1
-        starts = np.concatenate(([0], ends))
+        starts = np.concatenate(([0], np.flatnonzero(np.diff(key)) + 1))
         sizes = np.diff(np.concatenate((starts, [len(key)])))
         two = starts[sizes == 2]
-        near = np.bitwise_count(fp[two].view(np.uint64) ^ fp[two + 1].view(np.uint64)) <= DISTANCE
-        out = [np.stack((node[two[near]], node[two[near] + 1]), axis=1)]
+        bits = fp[two] ^ fp[two + 1]
+        tally = (bits.view(np.uint8).reshape(-1, POSITIONS) == 0).sum(axis=1)
+        two = two[(tally >= SHARED) & (np.bitwise_count(bits.view(np.uint64)) <= DISTANCE)]
+        out = [np.stack((node[two], node[two + 1]), axis=1)]
         for s, n in zip(starts[sizes > 2], sizes[sizes > 2], strict=True):
             part = _parts(np.ascontiguousarray(fp[s : s + n]).view(np.uint64))
             member = np.flatnonzero(part != np.arange(n))
             out.append(np.stack((node[s + member], node[s + part[member]]), axis=1))
         found = np.concatenate(out)
-        return pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1])], names=["u", "v"])
+        none = pa.nulls(len(found), pa.int64())
+        return pa.RecordBatch.from_arrays([pa.array(found[:, 0]), pa.array(found[:, 1]), none, none, none], names=names)
 
+    left, splitting = [np.empty(0, np.int64)] * 3, -1  # the list that may go on, or the key of the one being split
     for batch in batches:
         rows = [np.concatenate((a, c.to_numpy(zero_copy_only=False))) for a, c in zip(left, batch.columns, strict=True)]
-        if not len(rows[0]):
+        key = rows[0]
+        if not len(key):
             continue
-        last = int(np.searchsorted(rows[0], rows[0][-1]))  # the last list may go on in the next batch
-        left = [r[last:] for r in rows]
-        if last:
-            yield links(*(r[:last] for r in rows))
+        bounds = np.concatenate(([0], np.flatnonzero(np.diff(key)) + 1, [len(key)]))
+        firsts = key[bounds[:-1]]
+        long = ((np.diff(bounds) > LONG) & (np.bitwise_count((firsts >> 40).view(np.uint64)) < SHARED)) | (firsts == splitting)
+        whole = np.ones(len(key), dtype=bool)
+        for s, e in zip(bounds[:-1][long], bounds[1:][long], strict=True):
+            whole[s:e] = False
+            for mask in _longer(int(key[s]) >> 40):
+                none = pa.nulls(e - s, pa.int64())
+                yield pa.RecordBatch.from_arrays([none, none, pa.array(_key(mask, rows[1][s:e])), pa.array(rows[1][s:e]), pa.array(rows[2][s:e])], names=names)
+        splitting = int(firsts[-1]) if long[-1] else -1
+        done = whole.copy()
+        done[bounds[-2] :] = False  # the last list may go on in the next batch
+        if done.any():
+            yield links(*(r[done] for r in rows))
+        left = [r[bounds[-2] :][whole[bounds[-2] :]] for r in rows]
     if len(left[0]):
         yield links(*left)
 
 
 def _keys(fp: str):
-    """One 64-bit key for each choice of SHARED positions: the choice's number over the 5 bytes at them."""
+    """The keys of each choice of three positions of one half."""
     keys = []
-    for number, chosen in enumerate(itertools.combinations(range(POSITIONS), SHARED)):
-        key = F.lit(number)
+    for chosen in (c for half in (range(4), range(4, POSITIONS)) for c in itertools.combinations(half, 3)):
+        part = F.lit(0).cast("long")
         for p in chosen:
-            key = F.shiftleft(key.cast("long"), 8).bitwiseOR(F.shiftright(F.col(fp), 8 * p).bitwiseAND(F.lit(255)))
-        keys.append(key)
+            part = F.shiftleft(part, 8).bitwiseOR(F.shiftright(F.col(fp), 8 * p).bitwiseAND(F.lit(255)))
+        keys.append(part.bitwiseOR(F.lit(sum(1 << p for p in chosen) << 40)))
     return F.array(*keys)
 
 
 def fingerprint_links(distinct: DataFrame) -> DataFrame:
     """(fp, id) of distinct fingerprints -> links (u, v) of ids whose components are those of all near pairs."""
-    postings = distinct.select(F.explode(_keys("fp")).alias("key"), "fp", "id")
-    sorted_lists = postings.repartition("key").sortWithinPartitions("key")
-    return sorted_lists.mapInArrow(common.on_workers(__name__, "_walk"), "u long, v long").distinct()
+    lists = distinct.select(F.explode(_keys("fp")).alias("key"), "fp", "id")
+    found = None
+    for shared in range(3, SHARED + 1):
+        walked = lists.repartition("key").sortWithinPartitions("key").mapInArrow(common.on_workers(__name__, "_walk"), "u long, v long, key long, fp long, id long")
+        walked = common.cut(walked)
+        links = walked.where(F.col("u").isNotNull()).select("u", "v")
+        found = links if found is None else found.unionByName(links)
+        # members of two long lists may meet in one of the longer keys
+        lists = walked.where(F.col("key").isNotNull()).select("key", "fp", "id").distinct()
+        if shared == SHARED or lists.isEmpty():
+            break
+    return found.distinct()
 
 
 def near_duplicates(df: DataFrame, id_column: str = "doc_id", text_column: str = "text", shingle: int = WORDS) -> DataFrame:
