@@ -42,7 +42,15 @@ def test_pieces_equal_the_library(spark, odd):
         ids = library.encode(t or "")
         assert got[i]["ids_text"] == ",".join(map(str, ids)) and got[i]["n_tokens"] == len(ids) and got[i]["decoded"] == library.decode(ids)
     assert pieces.encode_pieces(odd.limit(0), path).count() == 0
+    long = docs(spark, ["ab\n\ncd " * 3000, " " * 9000, "\n" * 9000, "x" * 20000, "\n é\n日 \n"])
+    for r in pieces.encode_pieces(long.select("doc_id", "text"), path, check="chunks").join(long.select("doc_id", "text"), "doc_id").collect():
+        assert r["ids_text"] == ",".join(map(str, library.encode(r["text"]))) and r["decoded"] == library.decode(library.encode(r["text"]))
     model = pieces.PieceModel(open(path, "rb").read())
+    known = pieces._Table(model, 100)
+    for bad in ((1, "5", "x"), (len(model.encode_chunk("cd")), ",".join(map(str, model.encode_chunk("cd"))), "zz")):
+        known["cd"], known.fresh = bad, ["cd"]
+        with pytest.raises(ValueError):
+            pieces._verify_chunks(known, library, "chunks")
     assert all(model.decode(model.encode(t)) == library.decode(library.encode(t)) for t in ODD if t)
 
 
@@ -85,11 +93,44 @@ def test_links_give_the_components_of_all_near_pairs(spark):
     assert [got.get(i, i) for i in range(len(values))] == want.tolist()
     big = np.unique(values[0] ^ r.integers(0, 2**20, 400).astype(np.uint64))
     pairs = simhash._parts(big.copy())
-    old, simhash.PROBE_FROM = simhash.PROBE_FROM, 1
+    old, simhash.LONG = simhash.LONG, 1
     try:
         assert (simhash._parts(big.copy()) == pairs).all() and (pairs == components_by_force(big)).all()
     finally:
-        simhash.PROBE_FROM = old
+        simhash.LONG = old
+
+
+def test_posting_lists_meet_and_long_ones_are_split(monkeypatch):
+    """Every pair that shares five positional bytes shares a first key, and a longer one wherever a list is split."""
+    import pyarrow as pa
+
+    for shared in itertools.combinations(range(8), 5):
+        mask = sum(1 << p for p in shared)
+        first = [sum(1 << p for p in c) for half in (range(4), range(4, 8)) for c in itertools.combinations(half, 3)]
+        met = [m for m in first if m & mask == m]
+        assert met
+        for m in met:
+            more = [n for n in simhash._longer(m) if n & mask == n]
+            assert more and all(any(o & mask == o for o in simhash._longer(n)) for n in more)
+    r = np.random.default_rng(9)
+    values = np.unique(np.uint64(77) ^ (r.integers(0, 2**16, 300).astype(np.uint64) << np.uint64(30)) ^ r.integers(0, 4, 300).astype(np.uint64))
+    want = components_by_force(values)
+    monkeypatch.setattr(simhash, "LONG", 20)
+    fp = values.view(np.int64)
+    rows = [(int(k), int(f), i) for i, f in enumerate(fp) for m in (7, 11, 13, 14, 112, 176, 208, 224) for k in simhash._key(m, np.array([f]))]
+    found, rounds = [], 0
+    while rows:
+        rounds += 1
+        rows.sort()
+        batches = [pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows[at : at + 37])], names=["key", "fp", "id"]) for at in range(0, len(rows), 37)]
+        out = [r for b in simhash._walk(iter(batches)) for r in b.to_pylist()]
+        found += [(r["u"], r["v"]) for r in out if r["u"] is not None]
+        rows = list({(r["key"], r["fp"], r["id"]) for r in out if r["key"] is not None})
+    label = list(range(len(values)))
+    for _ in range(len(values)):
+        for u, v in found:
+            label[u] = label[v] = min(label[u], label[v])
+    assert rounds == 3 and label == want.tolist()
 
 
 def test_long_chains_are_one_component(spark):
@@ -118,6 +159,10 @@ def test_toxicity_chain(spark):
     kept = toxicity.filter_documents(d, model)
     assert kept.columns == d.columns and {r.doc_id for r in kept.collect()} == {i for i in range(152) if i >= 150 or i % 3}
     assert toxicity.score(d, toxicity.fit(d, labels.where("toxic = 1"))).where("toxic").count() == 0
+    named, marks = d.withColumn("doc_id", F.concat(F.lit("d"), "doc_id")), labels.withColumn("doc_id", F.concat(F.lit("d"), "doc_id"))
+    again = rows(toxicity.score(named.unionByName(named), toxicity.fit(named.unionByName(named), marks)))
+    assert {k for k, g in again.items() if g["toxic"]} == {f"d{i}" for i in range(150) if i % 3 == 0}
+    assert toxicity.score(d.limit(0), toxicity.fit(d.limit(0), labels)).count() == 0
 
 
 def test_chain_learns_from_unseen_predictions():
@@ -204,6 +249,9 @@ def test_packing(spark, odd):
         assert all(n == 1024 for n in g["length"][1:]) and list(g["piece"]) == list(range(len(g)))
         for s, n, c in zip(g["start"], g["length"], g["ids_crc32"]):
             assert c == zlib.crc32(np.array(ids[s : s + n], dtype="<u4").tobytes())
+    for text in (" " * 1_000_000, "\n" * 800_000 + "a"):
+        found = packing.token_pieces(docs(spark, [text]), public.path("byte_bpe_50k.json"), public.path("byte_bpe_50k.tiktoken"), public.PATTERN).toPandas()
+        assert found["length"].sum() == len(library.encode(text, add_special_tokens=False).ids) + 1
     for _, g in out.sort_values("offset").groupby("sequence_id"):
         assert list(g["offset"]) == [0, *itertools.accumulate(g["length"])][:-1] and g["length"].sum() <= 1024
 
@@ -258,6 +306,9 @@ def test_pages(spark):
     got = rows(pages.extract_pages(df, model), "page_id")
     assert got[1]["text"] == "A & B\nOne two three.\nFour fivesix, seven." and got[1]["n_chars"] == len(got[1]["text"])
     assert got[2]["text"] == got[3]["text"] == ""
+    odd = {"<p>a</p><![foo[bar]]><p>b</p>": ["a", "b"], "<head><title>t</title><meta x><body><p>c</p>": ["c"], "<head><script>s</script><p>d": ["d"], f'<p class="{"k " * 3000}x">e</p>': ["e"], "<![CDATA[x]]><p>f": ["f"]}
+    assert {p: [t for t, _ in pages.blocks(p)] for p in odd} == odd
+    assert "name:last" in pages.blocks(f'<p class="{"kk " * 300}last">e</p>')[0][1]
 
 
 # --- 8
@@ -294,15 +345,45 @@ def test_edited_neighbours(spark, first_id):
     assert weighted.fingerprint_edits(docs(spark, ["x"]).limit(0)).count() == 0
 
 
+def test_edited_neighbours_of_named_repeated_and_null_ids(spark, monkeypatch):
+    """Ids of any type; an id of half the rows is split by text; ranges are many."""
+    monkeypatch.setattr(weighted, "RANGE_BYTES", 300)
+    texts = [" ".join(f"w{(i * j) % 89}" for j in range(20 + i)) for i in range(40)]
+    ids = ["hot" if i % 2 else None if i % 10 == 0 else f"d{i}" for i in range(40)]
+    df = spark.createDataFrame(list(zip(ids, texts)), "doc_id string, text string")
+    order = sorted(range(40), key=lambda i: (ids[i] is not None, ids[i] or "", texts[i]))
+    want = sorted((str(ids[i]), hashlib.sha256(weighted.edited(texts[i], texts[order[(k + 1) % 40]]).encode()).hexdigest()) for k, i in enumerate(order))
+    assert sorted((str(r.doc_id), r.edited_sha256) for r in weighted.fingerprint_edits(df).collect()) == want
+
+
 # --- 9
 
 def test_boilerplate_lines(spark):
     texts = [f"head\n\nown {i}\nfoot" for i in range(12)] + [None, ""]
     d = docs(spark, texts).unionByName(docs(spark, ["head\nx"], [50]).withColumn("source", F.lit("other"))).unionByName(docs(spark, ["head"], [60]).withColumn("source", F.lit(None).cast("string")))
     got = rows(linefreq.drop_boilerplate(d))
-    assert got[3]["text"] == "\nown 3" and got[3]["_lf_dropped"] == 2 and got[12]["text"] is None and got[13]["text"] == ""
+    assert got[3]["text"] == "\nown 3" and got[3]["lines_dropped"] == 2 and got[12]["text"] is None and got[13]["text"] == ""
     assert got[50]["text"] == "head\nx" and got[60]["text"] == "head" and got[3]["fp"] == "extra"
     assert linefreq.drop_boilerplate(d.limit(0)).count() == 0
+    with pytest.raises(ValueError):
+        linefreq.drop_boilerplate(d, dropped="FP")
+
+
+@pytest.mark.parametrize("few", [True, False])
+def test_lines_of_small_hosts_white_space_and_clashing_names(spark, few, monkeypatch):
+    if not few:
+        monkeypatch.setattr(linefreq, "BROADCAST_LINES", 0)
+    texts = ["same\n\t\nown a", "same\n\t\nown b", "same\n\t\nown c\nown c", "\t \r\n" + "x" * 50_000]
+    d = docs(spark, texts, [1, 2, 3, None]).withColumns({"_host": F.lit(1), "_often": F.lit(2), "_salt": F.lit(3), "values": F.lit(4)})
+    got = {r.doc_id: r for r in linefreq.drop_boilerplate(d, ratio=0.5).collect()}
+    assert [got[i]["text"] for i in (1, 2, 3, None)] == ["\t\nown a", "\t\nown b", "\t\nown c\nown c", texts[3]]
+    assert got[1].asDict().items() >= {"_host": 1, "_often": 2, "_salt": 3, "values": 4}.items()
+
+
+def test_lines_with_equal_marks_are_told_apart(spark, monkeypatch):
+    monkeypatch.setattr(linefreq, "_mark", lambda line: F.struct(F.lit(7).cast("long").alias("h"), F.length(line).alias("n")))
+    got = rows(linefreq.drop_boilerplate(docs(spark, [f"head\nrow{i:03}" for i in range(30)])))
+    assert {g["text"] for g in got.values()} == {f"row{i:03}" for i in range(30)}
 
 
 # --- 10
@@ -322,6 +403,9 @@ def test_language_id(spark):
     assert kept == {*range(200), 903}
     held = {r.doc_id: r.h for r in df.select("doc_id", langid.held_out(F.col("doc_id")).alias("h")).collect()}
     assert all(held[i] == (zlib.crc32(str(i).encode()) % 3 == 1) for i in held)
+    far = spark.createDataFrame([(1, "qjxv hhgg ffpp ddqq " * 8), (1, "qjxv hhgg ffpp ddqq " * 8), (2, "kalo tosa mira " * 300)], "doc_id long, text string")
+    assert {r.doc_id: r.accepted for r in langid.identify(far, model).collect()} == {1: False, 2: True}
+    assert langid.identify(df.limit(0), langid.fit(langid.training_rows(df.limit(0)))).count() == 0
     nothing = langid.fit([])
     assert {r.lang_pred for r in langid.identify(df, nothing).collect()} == {"und"}
 
