@@ -5,10 +5,15 @@ can grow into by items from rank j on have a cohesion of at most the bound of (X
 falls as j rises. So for each X one number, the last j whose bound passes, says which children to make; and
 as the items are sorted by support, the bound over a suffix needs no more than the sums of the few largest
 supports. The window sums of a level's sets are made in one job.
+
+That bound lets an added item be next to X at all of its occurrences. By default a closer one is used, with the
+same answers: an added item makes up for wide occurrences of X only where it is near X's items, which is known
+from the pairs; sets all of whose pairs may do so are joined, and are summed only if the sums of their parts allow.
 """
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass
 from fractions import Fraction
 
@@ -17,12 +22,20 @@ from pyspark.sql import functions as F
 
 from ..functions.bounds import cohesion_value, may_reach, ratio, reaches
 from ..functions.cluster import cut, written
-from .support import ORDERS, frequent_items, restrict
-from .windows import EXACT, min_occurrences, sum_windows
+from ..functions.closedform import shortest
+from .nearby import SCHEMA, Occurrences, meet
+from .support import BROADCAST_ITEMS, ORDERS, frequent_items, ranked_items, restrict
+from .windows import EXACT, stamps_around
 
 PATTERNS = "seq_id string, items array<string>, size int, n_occ long, sum_w decimal(38,0), mean_w double, cohesion double"
 #: Stamps of one stretch of a candidate's windows; sequences that span more are worked on stretch by stretch.
 STRETCH = 1 << 20
+#: Sequences of up to so many occurrences in all are sent to every task (about 32 bytes each).
+SENT = 4_000_000
+#: Pairs are looked for within so many times the mean width that no cohesive set exceeds.
+NEAR = 4
+#: Gains of up to so many items are summed from the largest; those of more are taken for all there are.
+GAINS = 8
 
 
 @dataclass(frozen=True)
@@ -50,7 +63,7 @@ class MineSpec:
 class Search:
     """One search over one table of sequences: the restricted occurrences, the ranks and the levels so far."""
 
-    def __init__(self, seq: DataFrame, spec: MineSpec):
+    def __init__(self, seq: DataFrame, spec: MineSpec, stats: bool = False):
         self.spec, self.spark = spec, seq.sparkSession
         self.freq = cut(frequent_items(seq, spec.min_sup, spec.item_order))
         row = self.freq.agg(F.count(F.lit(1)).alias("f"), F.max("rank").alias("most")).first()
@@ -60,21 +73,28 @@ class Search:
         row = self.occ.agg(F.count(F.lit(1)).alias("n"), F.min("t").alias("a"), F.max("t").alias("b")).first()
         self.events, self.span = row["n"], (row["b"] - row["a"] + 1) if row["n"] else 0
         self.bucket = STRETCH if self.span > STRETCH else None
-        self.tops = cut(self._tops())
-        self.stats: list[dict] = []
-
-    def _tops(self) -> DataFrame:
-        """(seq_id, f, top): number of frequent items and sums of the r largest supports, r = 1, 2, ..."""
-        from pyspark.sql import Window
-
-        largest_first = Window.partitionBy("seq_id").orderBy(F.desc("sup"), "rank")
-        nth = self.freq.withColumn("r", F.row_number().over(largest_first))
-        summed = nth.withColumn("top", F.sum("sup").over(largest_first.rowsBetween(Window.unboundedPreceding, 0)))
-        sizes = self.freq.groupBy("seq_id").agg(F.count(F.lit(1)).cast("int").alias("f"))
-        if self.spec.max_size is not None:
-            summed = summed.where(F.col("r") <= self.spec.max_size)
-        tops = summed.groupBy("seq_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("r", "top"))), lambda p: p["top"]).alias("top"))
-        return sizes.join(tops, "seq_id")
+        #: Sums of window lengths: longs where none can be too large for them.
+        self.whole = "long" if self.events * self.span < 1 << 62 else EXACT
+        self.counting, self.stats = stats, []
+        self._known_tops: DataFrame | None = None
+
+    @property
+    def tops(self) -> DataFrame:
+        """(seq_id, f, top): number of frequent items and sums of the r largest supports, r = 1, 2, ... up to max_size."""
+        if self._known_tops is None:
+            by_support = self.freq if self.spec.item_order == "support_asc" else ranked_items(self.freq.select("seq_id", "item", "sup"), "support_asc")
+            sizes = self.freq.groupBy("seq_id").agg(F.max("rank").alias("f"))
+            last = by_support.join(self._small(sizes), "seq_id")
+            if self.spec.max_size is not None:
+                last = last.where(F.col("rank") > F.col("f") - self.spec.max_size)
+            largest = last.groupBy("seq_id").agg(F.sort_array(F.collect_list("sup"), asc=False).alias("l"))
+            top = F.aggregate("l", F.array().cast("array<long>"), lambda acc, v: F.concat(acc, F.array(F.coalesce(F.try_element_at(acc, F.lit(-1)), F.lit(0).cast("long")) + v)))
+            self._known_tops = cut(sizes.join(largest.select("seq_id", top.alias("top")), "seq_id"))
+        return self._known_tops
+
+    def _small(self, df: DataFrame) -> DataFrame:
+        """``df``, of one row for each item at most, to be broadcast if there are few items."""
+        return F.broadcast(df) if self.f <= BROADCAST_ITEMS else df
 
     # --- children
 
@@ -85,7 +105,7 @@ class Search:
         there is room for change neither. The smallest r that passes gives the cut.
         """
         spec = self.spec
-        joined = level.join(F.broadcast(self.tops) if self.f <= 1_000_000 else self.tops, "seq_id")
+        joined = level.join(self._small(self.tops), "seq_id")
         if not spec.prune:
             return joined.withColumn("cut", F.col("f"))
 
@@ -125,70 +145,196 @@ class Search:
         running = F.aggregate("largest", F.array().cast("array<long>"), lambda acc, v: F.concat(acc, F.array(F.coalesce(F.try_element_at(acc, F.lit(-1)), F.lit(0).cast("long")) + v)))
         return lists.select("seq_id", "j", running.alias("suffix_top"))
 
-    # --- pairs
+    # --- what is near
+
+    def reach(self, c: Fraction) -> Fraction:
+        """The mean width that no cohesive set exceeds: largest size / threshold."""
+        return Fraction(min(self.spec.max_size or self.most, self.most)) / c
+
+    def _room(self, k: int) -> int:
+        return min(self.spec.max_size or self.most, self.most) - k
+
+    def _gain(self, k: int):
+        """What k items more can make up for, of column gain."""
+        return F.element_at("gain", min(self._room(k), GAINS + 1) + 1)
 
-    def radius(self, c: Fraction) -> int | None:
-        """A length within which a pair worth a further look must meet at least once; None if there is no use in it.
+    def _alive(self, k: int, c: Fraction, s):
+        """Whether a set of size k, or one that it grows into, can be cohesive: a test that never fails for one that can.
 
-        A pair that never does has s >= n (radius + 1), which no branch survives.
+        Widths of a cohesive set are ``reach`` on average, so what the occurrences of X are wider must be made up
+        for by others that are narrower: those of the items still to come, at most the gains of the best of them.
         """
-        if not (self.spec.prune and self.spec.early_stop and self.events):
-            return None
-        m = self.spec.max_size or self.most
-        top = self.tops.select(F.max(F.try_element_at("top", F.lit(min(m - 2, self.most) or 1))).alias("k")).first()["k"]
-        more = (top or 0) if m > 2 else 0
-        r = int(m * (1 + Fraction(more, 2 * self.spec.min_sup) * (1 - c)) / c)
-        return r if 2 * r * self.events < self.span * max(1, self.most - 1) else None
-
-    def pairs(self, c: Fraction) -> DataFrame:
-        """(seq_id, x) of the pairs to be summed."""
-        r = self.radius(c)
-        if r is None:
-            a, b = (self.freq.select("seq_id", F.col("rank").alias(n)) for n in "ab")
-            return a.join(b, "seq_id").where(F.col("a") < F.col("b")).select("seq_id", F.array("a", "b").alias("x"))
-        met = pair_hits(self.occ, r)
-        # what meets within r counts as it is, every other occurrence as r + 1 at least
-        sup = self.freq.select("seq_id", "rank", "sup")
-        both = met.join(sup.withColumnRenamed("rank", "a").withColumnRenamed("sup", "sup_a"), ["seq_id", "a"]).join(sup.withColumnRenamed("rank", "b").withColumnRenamed("sup", "sup_b"), ["seq_id", "b"])
-        n = F.col("sup_a") + F.col("sup_b")
-        least = F.col("w") + (n - F.col("hits")) * F.lit(r + 1)
-        level = both.select("seq_id", F.array("a", "b").alias("x"), F.col("b").alias("last"), n.alias("n"), least.alias("s"))
-        return self._worth(level, 2, c).select("seq_id", "x")
-
-    def _worth(self, level: DataFrame, k: int, c: Fraction) -> DataFrame:
-        """Sets that are cohesive or have children to make, by a lower bound of their sums in column s."""
-        joined = level.join(F.broadcast(self.tops) if self.f <= 1_000_000 else self.tops, "seq_id")
-        ok = reaches(F.lit(k), F.col("n"), F.col("s"), c)
-        m = self.spec.max_size or self.most
-        for r in range(1, m - k + 1):
-            ok = ok | F.coalesce(may_reach(F.lit(k + r), F.col("n"), F.col("s"), F.try_element_at("top", F.least(F.lit(r), F.col("f"))), c), F.lit(False))
-        return joined.where(ok)
+        over = s.cast("double") - F.col("n").cast("double") * float(self.reach(c))
+        return over <= self._gain(k) * (1 + 1e-9) + 1e-6
+
+    def _saved(self, w, c: Fraction):
+        """How much narrower than ``reach`` an occurrence of width w is; in a set of the largest size w is that size at least."""
+        m = min(self.spec.max_size or self.most, self.most)
+        return F.greatest(F.lit(0.0), F.lit(float(self.reach(c))) - F.greatest(w, F.lit(m)))
+
+    def _gains(self, saved: DataFrame) -> DataFrame:
+        """(seq_id, rank, sup, gain) from (seq_id, rank, g), one row per item that meets ``rank``: g is what is saved at its occurrences.
+
+        gain holds the sums of the 0, 1, ... GAINS largest and of all.
+        """
+        lists = saved.groupBy("seq_id", "rank").agg(F.sum("g").alias("all"), F.slice(F.sort_array(F.collect_list("g"), asc=False), 1, GAINS).alias("g"))
+        upto = [F.aggregate(F.slice("g", 1, r), F.lit(0.0), lambda acc, v: acc + v) for r in range(1, GAINS + 1)]
+        sums = lists.select("seq_id", "rank", F.array(F.lit(0.0), *upto, F.col("all")).alias("gain"))
+        none = F.array(*[F.lit(0.0)] * (GAINS + 2))
+        return self.freq.select("seq_id", "rank", "sup").join(sums, ["seq_id", "rank"], "left").withColumn("gain", F.coalesce("gain", none))
+
+    def _with_gains(self, pairs: DataFrame, gains: DataFrame) -> DataFrame:
+        """``pairs`` (seq_id, a, b, ..) with sup_a, sup_b and the lesser gain of both."""
+        for i in "ab":
+            pairs = pairs.join(self._small(gains.select("seq_id", F.col("rank").alias(i), F.col("sup").alias(f"sup_{i}"), F.col("gain").alias(f"gain_{i}"))), ["seq_id", i])
+        return pairs.withColumn("gain", F.zip_with("gain_a", "gain_b", lambda x, y: F.least(x, y))).drop("gain_a", "gain_b")
+
+    def every_pair(self) -> DataFrame:
+        """(seq_id, a, b) of all pairs of ranks."""
+        last = self.freq.groupBy("seq_id").agg(F.max("rank").alias("f"))
+        each = self.freq.repartition("seq_id", "rank").join(self._small(last), "seq_id").where(F.col("rank") < F.col("f"))
+        return each.select("seq_id", F.col("rank").alias("a"), F.explode(F.sequence(F.col("rank") + 1, F.col("f"))).alias("b"))
+
+    def first_level(self, c: Fraction) -> DataFrame:
+        """The pairs that are cohesive or may grow into cohesive sets, with exact sums.
+
+        Every two items of a cohesive set meet within ``reach`` stamps at least once; else all widths exceed it.
+        Sequences of up to SENT occurrences are sent to all tasks, each of which looks around the occurrences of
+        some items. Of longer ones, all pairs are summed where the alphabet is so small that most of them meet, else
+        those that meet often enough. Pairs are looked for within NEAR times ``reach``: what does not meet there
+        counts as just beyond.
+        """
+        r = NEAR * int(self.reach(c))
+        if self.events <= SENT:
+            return self._sent_level(c, r)
+        if self.span * (self.most - 1) <= 2 * r * self.events:
+            self._tested = None
+            level = self.sums(self.every_pair().select("seq_id", F.array("a", "b").alias("x")), 2, c)
+            level = cut(level.withColumns({"a": F.element_at("x", 1), "b": F.element_at("x", 2)}))
+            saved = level.select("seq_id", F.explode(F.array(*(F.struct(F.col(i).alias("rank"), F.element_at("saved", k).alias("g")) for i, k in (("a", 2), ("b", 1))))).alias("p")).select("seq_id", "p.*")
+            level = self._with_gains(level, cut(self._gains(saved)))
+        else:
+            met = cut(pair_hits(self.occ, r, lambda w: self._saved(w, c)))
+            sides = met.select("seq_id", F.explode(F.array(F.struct(F.col("a").alias("rank"), F.col("saved_b").alias("g")), F.struct(F.col("b").alias("rank"), F.col("saved_a").alias("g")))).alias("p")).select("seq_id", "p.*")
+            both = self._with_gains(met, cut(self._gains(sides))).withColumn("n", F.col("sup_a") + F.col("sup_b"))
+            least = F.col("w") + (F.col("n") - F.col("hits")) * F.lit(r + 1)
+            cand = cut(both.where(self._alive(2, c, least)).select("seq_id", F.array("a", "b").alias("x"), "sup_b", "gain"))
+            self._tested = met
+            level = self.sums(cand, 2, c).join(cand, ["seq_id", "x"])
+        level = level.where(self._alive(2, c, F.col("s")))
+        return cut(level.select("seq_id", "x", "n", "s", "parts", F.col("sup_b").alias("last_n"), "gain"))
+
+    def _sent_level(self, c: Fraction, r: int) -> DataFrame:
+        known = self.spark.sparkContext.broadcast(Occurrences(self.occ))
+        reach, largest, room = float(self.reach(c)), min(self.spec.max_size or self.most, self.most), self._room(2)
+        items = self.freq.select("seq_id", "rank").repartition(4 * self.spark.sparkContext.defaultParallelism, "seq_id", "rank")
+
+        def around(batches):
+            yield from meet(batches, known, reach, r, largest, room, GAINS)
+
+        met = cut(items.mapInArrow(around, SCHEMA))
+        gains = self._small(met.where(F.col("b").isNull()).select("seq_id", F.col("a").alias("b"), F.col("gain").alias("gain_b")))
+        own = self._small(met.where(F.col("b").isNull()).select("seq_id", "a", F.col("gain").alias("gain_a")))
+        pairs = met.where(F.col("b").isNotNull()).drop("gain").join(gains, ["seq_id", "b"]).join(own, ["seq_id", "a"])
+        self._tested = pairs
+        level = pairs.select(
+            "seq_id",
+            F.array("a", "b").alias("x"),
+            (F.col("sup_a") + F.col("sup_b")).alias("n"),
+            (F.col("s_a") + F.col("s_b")).cast(self.whole).alias("s"),
+            F.array(F.col("s_a").cast(self.whole), F.col("s_b").cast(self.whole)).alias("parts"),
+            F.col("sup_b").alias("last_n"),
+            F.zip_with("gain_a", "gain_b", lambda x, y: F.least(x, y)).alias("gain"),
+        )
+        return cut(level.where(self._alive(2, c, F.col("s"))))
+
+    def grow(self, level: DataFrame, pairs: DataFrame, k: int, c: Fraction) -> DataFrame:
+        """(seq_id, x, last_n, gain) of the sets of size k + 1 worth summing.
+
+        Two sets that share all but the last item and whose last items are a pair worth it too. The widths at an
+        item's occurrences are no less than in any part of the set, which gives a sum from below before any is made.
+        """
+        columns = ["x", "n", "parts", "last_n", "gain"]
+        head, last = F.slice("x", 1, k - 1), F.element_at("x", -1)
+        one = level.select("seq_id", head.alias("head"), last.alias("y"), *(F.col(c).alias(f"{c}1") for c in columns))
+        two = level.select("seq_id", head.alias("head"), last.alias("z"), *(F.col(c).alias(f"{c}2") for c in columns))
+        ends = pairs.select("seq_id", F.element_at("x", 1).alias("y"), F.element_at("x", 2).alias("z"), F.element_at("parts", 1).alias("yz"), F.element_at("parts", 2).alias("zy"))
+        both = one.join(two, ["seq_id", "head"]).where(F.col("y") < F.col("z")).join(ends, ["seq_id", "y", "z"])
+        parts = [*(F.greatest(F.element_at("parts1", i), F.element_at("parts2", i)) for i in range(1, k)), F.greatest(F.element_at("parts1", k), F.col("yz")), F.greatest(F.element_at("parts2", k), F.col("zy"))]
+        grown = both.select(
+            "seq_id",
+            F.concat("x1", F.array("z")).alias("x"),
+            (F.col("n1") + F.col("last_n2")).alias("n"),
+            sum(parts[1:], parts[0]).alias("s"),
+            F.col("last_n2").alias("last_n"),
+            F.zip_with("gain1", "gain2", lambda x, y: F.least(x, y)).alias("gain"),
+        )
+        self._tested = grown
+        return cut(grown.where(self._alive(k + 1, c, F.col("s"))).select("seq_id", "x", "last_n", "gain"))
 
     # --- levels
 
-    def sums(self, cand: DataFrame, k: int) -> DataFrame:
-        return cut(sum_windows(min_occurrences(self.occ, cand, k, "rank", self.bucket)).select("seq_id", "x", F.element_at("x", -1).alias("last"), "n", "s"))
+    def sums(self, cand: DataFrame, k: int, c: Fraction | None = None) -> DataFrame:
+        """(seq_id, x, last, n, s, parts): occurrences, the sum of their widths, and that sum item by item; with ``c`` also what is saved at each."""
+        around = stamps_around(self.occ, cand.select("seq_id", "x"), k, "rank", self.bucket)
+        w = shortest(F.col("t"), [F.col(f"p{i}") for i in range(k)], [F.col(f"n{i}") for i in range(k)])
+        each = around.select("seq_id", "x", "slot", w.alias("w"))
+        own = [F.coalesce(F.sum(F.when(F.col("slot") == i, F.col("w").cast(self.whole))), F.lit(0)).cast(self.whole).alias(f"s{i}") for i in range(k)]
+        saved = [F.sum(F.when(F.col("slot") == i, self._saved(F.col("w"), c))).alias(f"g{i}") for i in range(k)] if c and k == 2 else []
+        summed = each.groupBy("seq_id", "x").agg(F.count(F.lit(1)).alias("n"), *own, *saved)
+        parts = [F.col(f"s{i}") for i in range(k)]
+        return summed.select("seq_id", "x", F.element_at("x", -1).alias("last"), "n", sum(parts[1:], parts[0]).alias("s"), F.array(*parts).alias("parts"), *([F.array("g0", "g1").alias("saved")] if saved else []))
+
+    def _count(self, k: int, tested: DataFrame | None, summed: DataFrame, level: DataFrame, c: Fraction, began: float) -> None:
+        """Counts for the statistics, if they are wanted."""
+        if not self.counting:
+            return
+        made = summed.count()
+        tried = tested.count() if tested is not None else made
+        row = level.agg(F.count(F.lit(1)).alias("alive"), F.sum("n").alias("n"), F.count(F.when(reaches(F.lit(k), F.col("n"), F.col("s"), c), 1)).alias("emitted")).first()
+        self.stats.append({"level": k, "tested": tried, "summed": made, "pruned": tried - made, "stopped": made - row["alive"], "occurrences": row["n"] or 0, "emitted": row["emitted"], "seconds": time.time() - began})
 
     def levels(self, feedback=None):
-        """(k, sums of the level's sets, threshold): each level as it is done. ``feedback`` may raise the threshold."""
-        import time
+        """(k, sums of the level's sets, threshold): each level as it is done. ``feedback`` may raise the threshold.
 
-        c, k = self.spec.min_coh, 2
-        m = self.spec.max_size or self.most
-        cand = cut(self.pairs(c)) if self.most > 1 else None
-        while cand is not None:
+        With early stop the level holds the sets that may be cohesive or grow into cohesive ones; without it all
+        that the bound of the branch lets pass, or, without pruning, all.
+        """
+        if self.most < 2:
+            return
+        yield from (self._near_levels(feedback) if self.spec.prune and self.spec.early_stop else self._cut_levels(feedback))
+
+    def _near_levels(self, feedback):
+        c, k, began = self.spec.min_coh, 2, time.time()
+        pairs = level = self.first_level(c)
+        summed = level
+        while not level.isEmpty():
+            self._count(k, self._tested, summed, level, c, began)
+            if feedback is not None:
+                c = feedback(level, k, c)
+            yield k, level, c
+            if not self._room(k):
+                return
             began = time.time()
-            tested = cand.count()
-            if not tested:
+            summed = self.grow(level, pairs, k, c)
+            if summed.isEmpty():
                 return
-            level = self.sums(cand, k)
+            k += 1
+            level = cut(self.sums(summed, k).join(summed, ["seq_id", "x"]).where(self._alive(k, c, F.col("s"))))
+
+    def _cut_levels(self, feedback):
+        c, k, began = self.spec.min_coh, 2, time.time()
+        cand = cut(self.every_pair().select("seq_id", F.array("a", "b").alias("x")))
+        while not cand.isEmpty():
+            level = cut(self.sums(cand, k))
+            self._count(k, None, cand, level, c, began)
             if feedback is not None:
                 c = feedback(level, k, c)
             yield k, level, c
-            cand = cut(self.children(level, k, c)) if k < min(m, self.most) else None
-            cohesive = level.where(reaches(F.lit(k), F.col("n"), F.col("s"), c)).count()
-            more = level.agg(F.sum("n")).first()[0]
-            self.stats.append({"level": k, "tested": tested, "occurrences": more, "emitted": cohesive, "children": cand.count() if cand is not None else 0, "seconds": time.time() - began})
+            if not self._room(k):
+                return
+            began = time.time()
+            cand = cut(self.children(level, k, c))
             k += 1
 
     def decode(self, found: DataFrame) -> DataFrame:
@@ -201,27 +347,31 @@ class Search:
         )
 
 
-def pair_hits(occ: DataFrame, radius: int) -> DataFrame:
-    """(seq_id, a, b, hits, w) of items a < b: occurrences of either with one of the other within ``radius``
-    stamps (both ends counted), and the sum of the lengths to the nearest one.
+def pair_hits(occ: DataFrame, radius: int, saved) -> DataFrame:
+    """(seq_id, a, b, hits, w, saved_a, saved_b) of items a < b that meet: occurrences of either with one of the other
+    within ``radius`` stamps (both ends counted), the sum of the widths to the nearest one, and the sums of
+    ``saved`` of the widths at the occurrences of a and of b.
 
     A range join over stretches of ``radius`` stamps: one event per stamp bounds what a stretch can hold.
     """
     near = occ.select("seq_id", F.col("t").alias("u"), F.col("rank").alias("other"), F.explode(F.array(*(F.floor(F.col("t") / radius) + d for d in (-1, 0, 1)))).alias("_b"))
     met = occ.withColumn("_b", F.floor(F.col("t") / radius)).join(near, ["seq_id", "_b"]).where((F.abs(F.col("t") - F.col("u")) < radius) & (F.col("rank") != F.col("other")))
     best = met.groupBy("seq_id", "t", "rank", "other").agg((F.min(F.abs(F.col("t") - F.col("u"))) + 1).alias("w"))
-    return best.groupBy("seq_id", F.least("rank", "other").alias("a"), F.greatest("rank", "other").alias("b")).agg(F.count(F.lit(1)).alias("hits"), F.sum("w").alias("w"))
+    first = F.col("rank") < F.col("other")
+    each = best.select("seq_id", F.least("rank", "other").alias("a"), F.greatest("rank", "other").alias("b"), "w", first.alias("first"), saved(F.col("w")).alias("g"))
+    return each.groupBy("seq_id", "a", "b").agg(F.count(F.lit(1)).alias("hits"), F.sum("w").alias("w"), *(F.coalesce(F.sum(F.when(F.col("first") == own, F.col("g"))), F.lit(0.0)).alias(n) for own, n in ((True, "saved_a"), (False, "saved_b"))))
 
 
 def mine_cohesive(seq: DataFrame, min_sup: int, min_coh, max_size: int | None = 5, prune: bool = True, early_stop: bool = True, item_order: str = "support_asc", stats: bool = False):
     """Patterns: all sets of 2 to ``max_size`` items (any number with None), each occurring ``min_sup`` times in
-    its sequence, whose cohesion reaches ``min_coh``. With ``stats`` also a DataFrame of counts per level.
+    its sequence, whose cohesion reaches ``min_coh``. With ``stats`` also a DataFrame of counts per level: sets
+    tested, summed, left out by a bound before that, stopped after it, cohesive.
 
-    The switches change the work, never the answer: ``prune`` the bound, ``early_stop`` the radius within
-    which pairs must meet, ``item_order`` the ranks. Sequences (seq_id) are searched side by side.
+    The switches change the work, never the answer: ``prune`` the bounds, ``early_stop`` those by what is near
+    (else the bound of the branch alone), ``item_order`` the ranks. Sequences (seq_id) are searched side by side.
     """
     spec = MineSpec.of(min_sup, min_coh, max_size, prune, early_stop, item_order)
-    search = Search(seq, spec)
+    search = Search(seq, spec, stats)
     found = None
     for k, level, c in search.levels():
         own = level.where(reaches(F.lit(k), F.col("n"), F.col("s"), c)).select("seq_id", "x", "n", "s")
@@ -230,7 +380,7 @@ def mine_cohesive(seq: DataFrame, min_sup: int, min_coh, max_size: int | None =
     patterns = search.decode(found) if found is not None else spark.createDataFrame([], PATTERNS)
     if not stats:
         return patterns
-    schema = "level int, tested long, occurrences long, emitted long, children long, seconds double"
+    schema = "level int, tested long, summed long, pruned long, stopped long, occurrences long, emitted long, seconds double"
     return patterns, spark.createDataFrame([tuple(s.values()) for s in search.stats], schema)
 
 
@@ -264,7 +414,8 @@ def search_local(events: list[tuple[int, str]], min_sup: int, min_coh, max_size:
     """The depth-first search on one machine, over (t, item) events: [(items, n, s)].
 
     For small inputs and as a check of the distributed search; ``first`` restricts it to sets whose rarest
-    item it is (branches are independent). ``count`` receives the numbers of nodes visited and of sums made.
+    item it is (branches are independent). ``count`` receives the numbers of nodes visited, of sums made, and of
+    sums that would be made if each node had its own.
     """
     from collections import Counter
 
@@ -275,7 +426,7 @@ def search_local(events: list[tuple[int, str]], min_sup: int, min_coh, max_size:
     sup = Counter(item for _, item in events)
     items = sorted((i for i in sup if sup[i] >= min_sup), key=lambda i: (sup[i], i))
     m = len(items) if max_size is None else max_size
-    found, seen = [], {"nodes": 0, "sums": 0}
+    found, seen = [], {"nodes": 0, "sums": 0, "sums_without_reuse": 0}
     starts = [k for k, i in enumerate(items) if first in (None, i)]
     agenda = [([items[k]], k + 1) for k in reversed(starts)]
     while agenda:
@@ -283,6 +434,7 @@ def search_local(events: list[tuple[int, str]], min_sup: int, min_coh, max_size:
         n = sum(sup[i] for i in x)
         s = n if len(x) == 1 else sum(w for _, w in scan_windows(events, x))
         seen["sums"] += len(x) > 1
+        seen["sums_without_reuse"] += len(x) > 1
         if len(x) > 1 and Fraction(len(x) * n, s) >= c:
             found.append((sorted(x), n, s))
         seen["nodes"] += 1
@@ -292,6 +444,7 @@ def search_local(events: list[tuple[int, str]], min_sup: int, min_coh, max_size:
             if c_max(len(x), n, s, [sup[i] for i in items[j:]], m) < c:
                 break
             seen["nodes"] += 1
+            seen["sums_without_reuse"] += len(x) > 1  # the branch without the item has the same sum
             agenda.append(([*x, items[j]], j + 1))
     if count is not None:
         count.update(seen)

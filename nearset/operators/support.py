@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.cluster import global_rank
+
 #: Frequent items up to this many are broadcast when a sequence is restricted; more are joined by item.
 BROADCAST_ITEMS = 1_000_000
 ORDERS = ("support_asc", "support_desc", "lexical")
@@ -22,11 +24,17 @@ def frequent_items(seq: DataFrame, min_sup: int, item_order: str = "support_asc"
     """
     if min_sup < 1:
         raise ValueError("min_sup must be at least 1")
-    by = {"support_asc": [F.col("sup"), F.col("item")], "support_desc": [F.col("sup").desc(), F.col("item")], "lexical": [F.col("item")]}
-    if item_order not in by:
+    return ranked_items(item_support(seq).where(F.col("sup") >= min_sup), item_order)
+
+
+def ranked_items(items: DataFrame, item_order: str) -> DataFrame:
+    """(seq_id, item, sup) with rank within each sequence, made range by range: no task holds a whole alphabet."""
+    if item_order not in ORDERS:
         raise ValueError(f"item_order is one of {ORDERS}")
-    kept = item_support(seq).where(F.col("sup") >= min_sup)
-    return kept.withColumn("rank", F.row_number().over(Window.partitionBy("seq_id").orderBy(*by[item_order])))
+    by = {"support_asc": F.col("sup"), "support_desc": -F.col("sup"), "lexical": F.lit(0).cast("long")}[item_order]
+    placed = global_rank(items.withColumn("_by", by), ["seq_id", "_by", "item"], "_r")
+    first = placed.groupBy("seq_id").agg(F.min("_r").alias("_first"))
+    return placed.join(first, "seq_id").select("seq_id", "item", "sup", (F.col("_r") - F.col("_first") + 1).cast("int").alias("rank"))
 
 
 def restrict(seq: DataFrame, frequent: DataFrame, size: int | None = None) -> DataFrame:

@@ -97,13 +97,20 @@ def test_empty_and_tiny_sequences(spark):
     assert miner.mine_cohesive(sequence.letters(spark, "abab"), 9, 0.5).count() == 0
 
 
-def test_radius_loses_nothing(spark):
+@pytest.mark.parametrize("sent, near", [(miner.SENT, 4), (0, 4), (0, 1)])
+def test_what_is_near_finds_all_cohesive_sets(spark, monkeypatch, sent, near):
+    """Sequences sent to the tasks, all pairs summed, and pairs found by a join."""
+    monkeypatch.setattr(miner, "SENT", sent)
+    monkeypatch.setattr(miner, "NEAR", near)
     r = random.Random(3)
-    items = [f"i{r.randint(0, 60)}" for _ in range(400)]
-    s = spark.createDataFrame([("", i + 1, x) for i, x in enumerate(items)], "seq_id string, t long, item string")
-    search = miner.Search(s, miner.MineSpec.of(2, 0.2, 2))
-    assert search.radius(Fraction(1, 5)) is not None
-    assert patterns(miner.mine_cohesive(s, 2, 0.2, 2)) == patterns(miner.mine_cohesive(s, 2, 0.2, 2, early_stop=False))
+    rows, want = [], {}
+    for key, (n, f, stretch) in {"a": (26, 7, 1), "b": (18, 5, 3), "c": (40, 20, 2)}.items():
+        ev = [((i + 1) * stretch, f"i{min(r.randrange(f), r.randrange(f)):02}") for i in range(n)]
+        rows += [(key, t, i) for t, i in ev]
+        want |= {(key, *x): v for x, v in mine(ev, 2, Fraction(1, 3), 3 if key == "c" else 4).items()}
+    s = spark.createDataFrame(rows, "seq_id string, t long, item string")
+    got = {(p["seq_id"], *p["items"]): (p["n_occ"], int(p["sum_w"])) for p in miner.mine_cohesive(s, 2, Fraction(1, 3), 4).collect()}
+    assert {k: v for k, v in got.items() if k[0] != "c" or len(k) < 5} == want and len(want) > 20
 
 
 def test_sequences_and_ranks(spark):
