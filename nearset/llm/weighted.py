@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from . import common
 
 SAMPLES, WORDS, SEED = 64, 5, 20
-#: Texts' bytes of a range; rows sampled for the ranges' bounds, and for each range at least; code points of texts in bounds.
+#: Texts' bytes of a range; rows sampled for the ranges' bounds (about), and for each range at least; code points of texts in bounds.
 RANGE_BYTES, SAMPLE, EACH, HEAD = 1 << 26, 8192, 8, 32
 #: Terms whose draws are made at a time; the table fits a core's cache.
 BLOCK = 512
@@ -246,7 +246,9 @@ def fingerprint_edits(df: DataFrame, samples: int = SAMPLES, words: int = WORDS,
     found = rows.agg(F.min(F.struct(*key)).alias("first"), F.count(F.lit(1)).alias("n"), F.sum(F.octet_length("text").cast("long")).alias("bytes")).first()
     first = tuple(found["first"]) if found["n"] else None
     n = max(2 * max(4, int(spark.conf.get("spark.sql.shuffle.partitions"))), -(-(found["bytes"] or 0) // RANGE_BYTES))
-    sample = rows.select(*key, (F.octet_length("text") + 1).alias("size")).orderBy(F.xxhash64("known", "id", "head")).limit(max(SAMPLE, EACH * n)).collect()
+    share = max(SAMPLE, EACH * n) / max(1, found["n"])
+    draw = F.pmod(F.xxhash64("known", "id", "head", F.monotonically_increasing_id()), F.lit(1 << 30))
+    sample = rows.select(*key, (F.octet_length("text") + 1).alias("size")).where(draw < F.lit(min(1.0, share) * (1 << 30))).collect()
     edges = _edges([((r["known"], r["id"], r["head"]), r["size"]) for r in sample], n, first)
 
     def targets(known, ids, heads):
