@@ -39,6 +39,12 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint(eager=True)
 
 
+def few(df: DataFrame, limit: int = 1_000_000) -> DataFrame:
+    """``df`` materialised, and to be broadcast if it has up to ``limit`` rows."""
+    kept = cut(df)
+    return F.broadcast(kept) if kept.count() <= limit else kept
+
+
 def written(df: DataFrame, name: str) -> DataFrame:
     """``df`` as a Parquet table in the shared folder: column pruning and statistics hold for what follows."""
     path = f"{shared_folder(df.sparkSession)}/{name}-{uuid.uuid4().hex}"

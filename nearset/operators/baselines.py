@@ -14,6 +14,8 @@ from ..functions.cluster import cut
 from .measures import bounds_of, coverage_interest, disjoint_measures, graph_cohesion, window_freq
 from .support import frequent_items
 
+#: Stamps of one stretch of a set's windows; what spans more is worked on stretch by stretch.
+STRETCH = 1 << 18
 METHODS = ("window_freq", "disjoint_freq", "weighted_freq")
 BASE = "seq_id string, method string, items array<string>, size int, value double, sup_sum long"
 
@@ -43,11 +45,11 @@ def pair_rows(occ: DataFrame, w: int) -> DataFrame:
     return met.select("seq_id", F.array(F.least("item", "other"), F.greatest("item", "other")).alias("x"), "t", F.when(F.col("item") < F.col("other"), 0).otherwise(1).alias("slot")).distinct()
 
 
-def evaluate(seq: DataFrame, cand: DataFrame | None, k: int, method: str, w: int, edges: str = "inside", rows: DataFrame | None = None) -> DataFrame:
+def evaluate(seq: DataFrame, cand: DataFrame | None, k: int, method: str, w: int, edges: str = "inside", rows: DataFrame | None = None, bucket: int | None = None) -> DataFrame:
     """(seq_id, x, value) of the candidates with any window that counts."""
     if method == "window_freq":
-        return window_freq(seq, cand, k, w, edges, rows=rows).select("seq_id", "x", F.col("value").cast("double").alias("value"))
-    found = disjoint_measures(seq, cand, k, w, rows=rows)
+        return window_freq(seq, cand, k, w, edges, rows=rows, bucket=bucket).select("seq_id", "x", F.col("value").cast("double").alias("value"))
+    found = disjoint_measures(seq, cand, k, w, rows=rows, bucket=bucket)
     return found.select("seq_id", "x", F.col("disjoint" if method == "disjoint_freq" else "weighted").cast("double").alias("value"))
 
 
@@ -58,8 +60,10 @@ def mine_windows(seq: DataFrame, method: str, w: int, min_freq: float, max_size:
     if w < 1:
         raise ValueError("the window is 1 at least")
     single = seq.select("seq_id", F.array("item").alias("x")).distinct()
-    level = cut(evaluate(seq, single, 1, method, w, edges).where(F.col("value") >= min_freq - 1e-9))
-    limits = bounds_of(seq)
+    limits = cut(bounds_of(seq))
+    longest = limits.agg(F.max(F.col("t_max") - F.col("t_min"))).first()[0] or 0
+    bucket = STRETCH if longest > STRETCH else None
+    level = cut(evaluate(seq, single, 1, method, w, edges, bucket=bucket).where(F.col("value") >= min_freq))
     kept = cut(seq.join(level.select("seq_id", F.element_at("x", 1).alias("item")), ["seq_id", "item"]).select("seq_id", "t", "item"))
     # what is not frequent is left out, but the sequence keeps its ends
     ends = limits.select("seq_id", F.explode(F.array("t_min", "t_max")).alias("t"), F.lit("").alias("item"))
@@ -68,13 +72,13 @@ def mine_windows(seq: DataFrame, method: str, w: int, min_freq: float, max_size:
     k = 1
     while k < max_size:
         if k == 1:
-            found = evaluate(framed, None, 2, method, w, edges, pair_rows(kept, w))
+            found = evaluate(framed, None, 2, method, w, edges, pair_rows(kept, w), bucket)
         else:
             cand = cut(apriori_candidates(level.select("seq_id", "x"), k))
             if cand.isEmpty():
                 break
-            found = evaluate(framed, cand, k + 1, method, w, edges)
-        level = cut(found.where(F.col("value") >= min_freq - 1e-9))
+            found = evaluate(framed, cand, k + 1, method, w, edges, bucket=bucket)
+        level = cut(found.where(F.col("value") >= min_freq))
         k += 1
         done.append((k, level))
         if level.isEmpty():

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.bounds import cohesion_value
+from ..functions.cluster import cut, few
 from .windows import minimal_windows, stamps_around, sum_windows
 from .windows import min_occurrences as _min_occurrences
 
@@ -30,23 +31,40 @@ def window_freq(seq: DataFrame, cand: DataFrame, k: int, w: int, edges: str = "i
     if edges not in ("inside", "overhang"):
         raise ValueError("edges is 'inside' or 'overhang'")
     found = minimal_windows(seq, cand, k, item, w, bucket, rows)
-    before = F.lag("s").over(Window.partitionBy("seq_id", "x").orderBy("e"))
-    first = F.greatest(F.col("e") - w + 1, F.coalesce(before + 1, F.lit(-(1 << 62))))
-    found = found.select("seq_id", "x", first.alias("first"), F.col("s").alias("last")).join(F.broadcast(bounds_of(seq)), "seq_id")
+    first = F.greatest(F.col("e") - w + 1, F.coalesce(F.col("before") + 1, F.lit(-(1 << 62))))
+    found = found.select("seq_id", "x", first.alias("first"), F.col("s").alias("last"))
     if edges == "inside":
+        found = found.join(few(bounds_of(seq)), "seq_id")
         found = found.withColumn("first", F.greatest("first", "t_min")).withColumn("last", F.least(F.col("last"), F.col("t_max") - w + 1))
     return found.groupBy("seq_id", "x").agg(F.sum(F.greatest(F.col("last") - F.col("first") + 1, F.lit(0))).alias("value")).where(F.col("value") > 0)
 
 
-def islands(found: DataFrame) -> DataFrame:
-    """Minimal windows with the number of their island: windows that overlap one after another."""
-    order = Window.partitionBy("seq_id", "x").orderBy("e")
-    opens = F.when(F.lag("e").over(order) >= F.col("s"), 0).otherwise(1)
-    return found.withColumn("_new", opens).withColumn("island", F.sum("_new").over(order.rowsBetween(Window.unboundedPreceding, 0))).drop("_new")
+def islands(found: DataFrame, bucket: int | None = None) -> DataFrame:
+    """Minimal windows with their island, windows that overlap one after another: the end of its first one.
+
+    With ``bucket`` the windows of a set are gone through stretch by stretch, and what lies before is carried in.
+    """
+    found = found.withColumn("_b", F.floor(F.col("e") / F.lit(bucket)) if bucket else F.lit(0).cast("long"))
+    order = Window.partitionBy("seq_id", "x", "_b").orderBy("e")
+    upto = order.rowsBetween(Window.unboundedPreceding, 0)
+    marked = found.withColumn("_end", F.lag("e").over(order))
+    if not bucket:
+        opens = F.when(F.col("_end").isNull() | (F.col("_end") < F.col("s")), F.col("e"))
+        return marked.withColumn("_open", opens).withColumn("island", F.max("_open").over(upto)).drop("_b", "_end", "_open")
+    key = ["seq_id", "x", "_b"]
+    earlier = Window.partitionBy("seq_id", "x").orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)  # a row for each stretch
+    ends = found.groupBy(*key).agg(F.max("e").alias("_last")).select(*key, F.max("_last").over(earlier).alias("_carried"))
+    marked = cut(marked.join(ends, key).withColumn("_end", F.coalesce("_end", "_carried")).withColumn("_open", F.when(F.col("_end").isNull() | (F.col("_end") < F.col("s")), F.col("e"))))
+    opened = marked.groupBy(*key).agg(F.max("_open").alias("_last")).select(*key, F.max("_last").over(earlier).alias("_since"))
+    return marked.join(opened, key).withColumn("island", F.coalesce(F.max("_open").over(upto), "_since")).drop("_b", "_end", "_carried", "_open", "_since")
+
+
+#: Sums of 1 / length are kept as whole numbers of this part's kind: exact for windows of up to so many stamps.
+EXACT_LENGTHS = 60
 
 
-def _best(batches):
-    """Windows sorted by (seq_id, x, island, e) -> most disjoint windows and largest sum of 1 / length, per island.
+def _best(batches, unit: int):
+    """Windows sorted by (seq_id, x, island, e) -> most disjoint windows and largest sum of unit / length, per island.
 
     Holds the windows that overlap the current one at most, so that islands may be of any length.
     """
@@ -54,13 +72,15 @@ def _best(batches):
 
     import pyarrow as pa
 
-    key, count, end, best, base, recent = None, 0, None, 0.0, 0.0, deque()
+    from decimal import Decimal
+
+    key, count, end, best, base, recent = None, 0, None, 0, 0, deque()
     rows: list[tuple] = []
 
     def out():
         keys, counts, sums = zip(*rows, strict=True) if rows else ((), (), ())
         batch = pa.RecordBatch.from_arrays(
-            [pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.string()), pa.array(counts, pa.int64()), pa.array(sums, pa.float64())],
+            [pa.array([k[0] for k in keys], pa.string()), pa.array([k[1] for k in keys], pa.string()), pa.array(counts, pa.int64()), pa.array([Decimal(s) for s in sums], pa.decimal128(38, 0))],
             names=["seq_id", "xs", "disjoint", "weighted"],
         )
         rows.clear()
@@ -71,12 +91,12 @@ def _best(batches):
             if (seq_id, xs, island) != key:
                 if key is not None:
                     rows.append((key, count, best))
-                key, count, end, best, base, recent = (seq_id, xs, island), 0, None, 0.0, 0.0, deque()
+                key, count, end, best, base, recent = (seq_id, xs, island), 0, None, 0, 0, deque()
             if end is None or s > end:  # earliest end first
                 count, end = count + 1, e
             while recent and recent[0][0] < s:
                 base = recent.popleft()[1]
-            best = max(best, base + 1 / (e - s + 1))
+            best = max(best, base + unit // (e - s + 1))
             recent.append((e, best))
         yield out()
     if key is not None:
@@ -90,11 +110,19 @@ def disjoint_measures(seq: DataFrame, cand: DataFrame, k: int, w: int, item: str
     ``disjoint``: most pairwise disjoint windows; ``weighted``: largest sum of 1 / length over disjoint ones.
     Islands share no stamp, so their optima add up.
     """
-    found = islands(minimal_windows(seq, cand, k, item, w, bucket, rows)).withColumn("xs", F.to_json("x"))
+    from math import lcm
+
+    unit = lcm(*range(1, min(w, EXACT_LENGTHS) + 1))
+
+    def best(batches):
+        yield from _best(batches, unit)
+
+    found = islands(minimal_windows(seq, cand, k, item, w, bucket, rows), bucket).withColumn("xs", F.to_json("x"))
     dealt = found.select("seq_id", "xs", "island", "s", "e").repartition("seq_id", "xs", "island").sortWithinPartitions("seq_id", "xs", "island", "e")
     kind = found.schema["x"].dataType.simpleString()
-    each = dealt.mapInArrow(_best, "seq_id string, xs string, disjoint long, weighted double")
-    return each.groupBy("seq_id", "xs").agg(F.sum("disjoint").alias("disjoint"), F.sum("weighted").alias("weighted")).select("seq_id", F.from_json("xs", kind).alias("x"), "disjoint", "weighted")
+    each = dealt.mapInArrow(best, "seq_id string, xs string, disjoint long, weighted decimal(38,0)")
+    weighted = F.sum("weighted").cast("double") / F.lit(float(unit))
+    return each.groupBy("seq_id", "xs").agg(F.sum("disjoint").alias("disjoint"), weighted.alias("weighted")).select("seq_id", F.from_json("xs", kind).alias("x"), "disjoint", "weighted")
 
 
 def coverage_interest(seq: DataFrame, cand: DataFrame, k: int, normalise: bool = True, item: str = "item") -> DataFrame:
@@ -102,7 +130,7 @@ def coverage_interest(seq: DataFrame, cand: DataFrame, k: int, normalise: bool =
     found = cohesion(seq, cand, k, item)
     if normalise:
         lengths = seq.groupBy("seq_id").agg(F.count(F.lit(1)).alias("length"))
-        found = found.join(F.broadcast(lengths), "seq_id").withColumn("coverage", F.col("n") / F.col("length"))
+        found = found.join(few(lengths), "seq_id").withColumn("coverage", F.col("n") / F.col("length"))
     else:
         found = found.withColumn("coverage", F.col("n").cast("double"))
     return found.select("seq_id", "x", "coverage", "cohesion", (F.col("coverage") * F.col("cohesion")).alias("value"))

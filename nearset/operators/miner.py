@@ -337,10 +337,14 @@ class Search:
             cand = cut(self.children(level, k, c))
             k += 1
 
+    def named(self, found: DataFrame) -> DataFrame:
+        """``found`` (seq_id, x, ..) with the sorted names of x's items."""
+        each = found.select("*", F.explode("x").alias("rank")).join(self._small(self.freq.select("seq_id", "rank", "item")), ["seq_id", "rank"])
+        return each.groupBy(*found.columns).agg(F.array_sort(F.collect_list("item")).alias("items"))
+
     def decode(self, found: DataFrame) -> DataFrame:
         """Patterns with item names, from (seq_id, x, n, s)."""
-        each = found.select("seq_id", "x", "n", "s", F.explode("x").alias("rank")).join(self.freq.select("seq_id", "rank", "item"), ["seq_id", "rank"])
-        named = each.groupBy("seq_id", "x", "n", "s").agg(F.array_sort(F.collect_list("item")).alias("items"))
+        named = self.named(found.select("seq_id", "x", "n", "s"))
         k = F.size("items")
         return named.select(
             "seq_id", "items", k.alias("size"), F.col("n").cast("long").alias("n_occ"), F.col("s").cast(EXACT).alias("sum_w"), (F.col("s").cast("double") / F.col("n")).alias("mean_w"), cohesion_value(k, F.col("n"), F.col("s")).alias("cohesion")

@@ -54,14 +54,6 @@ def assert_strict(seq: DataFrame) -> DataFrame:
     return seq
 
 
-def with_gaps(seq: DataFrame, sequence_of: DataFrame, gap: int) -> DataFrame:
-    """``seq`` (t, doc) with stamps moved by ``gap`` for every document boundary before them."""
-    from pyspark.sql import Window
-
-    order = sequence_of.select("doc", F.row_number().over(Window.orderBy("doc")).alias("_nth"))
-    return seq.join(order, "doc").withColumn("t", F.col("t") + (F.col("_nth") - 1) * F.lit(gap)).drop("_nth")
-
-
 def sequence_stats(seq: DataFrame, approximate: bool = False) -> DataFrame:
     """length and alphabet of each sequence."""
     distinct = F.approx_count_distinct("item") if approximate else F.count_distinct("item")

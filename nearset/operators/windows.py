@@ -87,7 +87,10 @@ def sum_windows(min_occ: DataFrame) -> DataFrame:
 
 
 def minimal_windows(occ: DataFrame, cand: DataFrame, k: int, item: str = "item", max_len: int | None = None, bucket: int | None = None, rows: DataFrame | None = None) -> DataFrame:
-    """(seq_id, x, s, e, len): intervals that hold all of x with no smaller one inside; both ends increase strictly."""
+    """(seq_id, x, s, e, len, before): intervals that hold all of x with no smaller one inside; both ends increase strictly.
+
+    ``before`` is the start of the one before (null for the first), whatever its length.
+    """
     around = stamps_around(occ, cand, k, item, bucket, rows)
     start = whole_start([F.col(f"p{i}") for i in range(k)])
     key = ["seq_id", "x", *(["_b"] if bucket else [])]
@@ -96,7 +99,7 @@ def minimal_windows(occ: DataFrame, cand: DataFrame, k: int, item: str = "item",
     if bucket:
         marked = marked.withColumn("_was", F.coalesce("_was", "carried"))
     found = marked.where(F.col("_s").isNotNull() & (F.col("_was").isNull() | (F.col("_s") > F.col("_was"))))
-    out = found.select("seq_id", "x", F.col("_s").alias("s"), F.col("t").alias("e"), (F.col("t") - F.col("_s") + 1).alias("len"))
+    out = found.select("seq_id", "x", F.col("_s").alias("s"), F.col("t").alias("e"), (F.col("t") - F.col("_s") + 1).alias("len"), F.col("_was").alias("before"))
     return out.where(F.col("len") <= max_len) if max_len else out
 
 

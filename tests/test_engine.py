@@ -48,11 +48,14 @@ def test_window_measures_equal_definition(spark, four):
             got = {r["seq_id"]: r["value"] for r in measures.window_freq(four, cand(spark, "ab"), 2, w, edges).collect()}
             for text in TEXTS:
                 assert got.get(text, 0) == window_freq(events(text), "ab", w, edges)
-        got = {r["seq_id"]: r for r in measures.disjoint_measures(four, cand(spark, "ab"), 2, w).collect()}
-        for text in TEXTS:
-            n, s = disjoint(events(text), "ab", w)
-            assert (got[text]["disjoint"] if text in got else 0) == n
-            assert abs((got[text]["weighted"] if text in got else 0) - float(s)) < 1e-9
+            stretches = {r["seq_id"]: r["value"] for r in measures.window_freq(four, cand(spark, "ab"), 2, w, edges, bucket=3).collect()}
+            assert stretches == got
+        for bucket in (None, 3):
+            got = {r["seq_id"]: r for r in measures.disjoint_measures(four, cand(spark, "ab"), 2, w, bucket=bucket).collect()}
+            for text in TEXTS:
+                n, s = disjoint(events(text), "ab", w)
+                assert (got[text]["disjoint"] if text in got else 0) == n
+                assert (got[text]["weighted"] if text in got else 0) == float(s)
 
 
 def test_graph_cohesion(spark):
