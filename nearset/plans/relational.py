@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..functions import sqlsurface
+from ..functions.cluster import shared_folder
+from ..operators import baselines, compare, measures, miner, support, textprep, windows
 from ..sources.tables import load
 from ..streaming.stream import stream_support
-from .workloads import SQL, Q, seq_of
 from . import sql
+from .workloads import _OURS, _THEIRS, SQL, Q, _ours, _theirs, joined, pairs_of, seq_of
 
 E = "events"
 
@@ -174,7 +178,7 @@ def _windows(name: str, oracle: str | None, **how):
 
 _windows("op_tumbling_support", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type AS item, count(*) AS sup FROM events GROUP BY 1, 2", kind="tumbling", size="1 day")
 _windows("op_sliding_support", "SELECT strftime(date_trunc('day', ts) - to_days(d), '%Y-%m-%d %H:%M:%S') AS start, event_type AS item, count(*) AS sup FROM events, (SELECT unnest([0, 1]) AS d) GROUP BY 1, 2", kind="sliding", size="2 days", slide="1 day")
-_windows("op_session_support", None, kind="session", gap="2 hours")
+_windows("op_session_support", "WITH g AS (SELECT event_type, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY event_type ORDER BY ts) + INTERVAL 2 HOUR THEN 0 ELSE 1 END AS new FROM events), n AS (SELECT event_type, ts, sum(new) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS i FROM g) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, event_type AS item, count(*) AS sup FROM n GROUP BY event_type, i", kind="session", gap="2 hours")
 
 
 @query("op_udf_stem")
@@ -185,16 +189,44 @@ def _(spark, sf):
     return vocabulary.groupBy("stem").agg(F.count(F.lit(1)).alias("words"))
 
 
-@query("op_udaf_cohesion")
+_SPANS = """e AS (SELECT conv_id, turn, role FROM conversations WHERE {0}),
+k AS (SELECT conv_id, count(DISTINCT role) AS k FROM e GROUP BY conv_id),
+v AS (SELECT a.conv_id, a.turn AS s, b.turn AS e FROM e a JOIN e b ON a.conv_id = b.conv_id AND b.turn >= a.turn JOIN e c ON c.conv_id = a.conv_id AND c.turn BETWEEN a.turn AND b.turn JOIN k ON k.conv_id = a.conv_id GROUP BY a.conv_id, a.turn, b.turn, k.k HAVING count(DISTINCT c.role) = {1})"""
+
+
+@query("op_udaf_cohesion", f"WITH {_SPANS.format('role IS NOT NULL', 'k.k')}, w AS (SELECT e.conv_id, e.turn, min(greatest(v.e, e.turn) - least(v.s, e.turn) + 1) AS w FROM e JOIN v USING (conv_id) GROUP BY e.conv_id, e.turn) SELECT CAST(w.conv_id AS VARCHAR) AS seq_id, round(CAST(max(k) * count(*) AS DOUBLE) / CAST(sum(w) AS DOUBLE), 9) AS cohesion FROM w JOIN k USING (conv_id) GROUP BY w.conv_id")
 def _(spark, sf):
     few = load(spark, sf, "conversations").select(F.col("conv_id").cast("string").alias("seq_id"), F.col("turn").alias("t"), F.col("role").alias("item"))
-    return few.groupBy("seq_id").agg(sqlsurface.cohesion_agg()("item", "t").alias("cohesion"))
+    return few.groupBy("seq_id").agg(F.round(sqlsurface.cohesion_agg()("item", "t"), 9).alias("cohesion"))
+
+
+def _conversations_view(spark, sf) -> None:
+    """One row for each conversation, with its roles and turns as arrays."""
+    each = load(spark, sf, "conversations").where(F.col("role").isNotNull()).groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "role"))).alias("e"))
+    each.select("conv_id", F.col("e.role").alias("items"), F.col("e.turn").alias("stamps")).createOrReplaceTempView("nearset_conversations")
+
+
+@query("op_udtf_windows", f"WITH {_SPANS.format("role IN ('assistant', 'user')", '2')} SELECT conv_id, s, e FROM v WHERE NOT EXISTS (SELECT 1 FROM v o WHERE o.conv_id = v.conv_id AND o.s >= v.s AND o.e <= v.e AND (o.s > v.s OR o.e < v.e))")
+def _(spark, sf):
+    sqlsurface.register(spark)
+    _conversations_view(spark, sf)
+    return spark.sql("SELECT conv_id, w.s, w.e FROM nearset_conversations, LATERAL minimal_windows(items, stamps, array('assistant', 'user')) w")
+
+
+@query("op_udtf_trace")
+def _(spark, sf):
+    """The pass over each conversation step by step: the events of two roles, their neighbours and the widths so far."""
+    sqlsurface.register(spark)
+    _conversations_view(spark, sf)
+    return spark.sql("SELECT conv_id, w.* FROM nearset_conversations, LATERAL scan_trace(items, stamps, array('assistant', 'user')) w")
 
 
-@query("op_udtf_windows")
+@query("op_min_occurrence", f"WITH {_SPANS.format("role IN ('assistant', 'user')", '2')} SELECT e.conv_id, e.turn AS t, min(greatest(v.e, e.turn) - least(v.s, e.turn) + 1) AS w FROM e JOIN v USING (conv_id) GROUP BY e.conv_id, e.turn")
 def _(spark, sf):
     sqlsurface.register(spark)
-    return spark.sql("SELECT s, e FROM minimal_windows(array('a','x','b','c','d','a','y','b'), array(1L,2L,3L,4L,5L,6L,7L,8L), array('a','b'))")
+    _conversations_view(spark, sf)
+    every = spark.sql("SELECT conv_id, explode(stamps) AS t, min_occurrence(items, stamps, array('assistant', 'user')) AS w FROM nearset_conversations")
+    return every.select("conv_id", "t", F.try_element_at("w", F.col("t")).alias("w")).where(F.col("w").isNotNull())
 
 
 @query("op_sql_entry", sql.mine_sql("roles", (2, 3), 1, 1, 4))
@@ -205,6 +237,82 @@ def _(spark, sf):
     return patterns_out(sqlsurface.mine_view(spark, "nearset_roles", 1, "0.25", None))
 
 
-@query("op_recursive_cte", "WITH RECURSIVE r AS (SELECT 1 AS n, CAST(1 AS BIGINT) AS f UNION ALL SELECT n + 1, f * (n + 1) FROM r WHERE n < 10) SELECT CAST(n AS BIGINT) AS n, f FROM r")
+@query("op_recursive_cte", "WITH RECURSIVE f AS (SELECT count(DISTINCT event_type) AS f FROM events), r AS (SELECT CAST(1 AS BIGINT) AS k, f AS sets, f FROM f UNION ALL SELECT k + 1, CAST(sets * (f - k) // (k + 1) AS BIGINT), f FROM r WHERE k < f) SELECT k, sets FROM r")
+def _(spark, sf):
+    """Sets of each size over the event types: the space that a search goes through."""
+    load(spark, sf, E).createOrReplaceTempView("nearset_events")
+    return spark.sql("WITH RECURSIVE r(k, sets, f) AS (SELECT 1L, count(DISTINCT event_type), count(DISTINCT event_type) FROM nearset_events UNION ALL SELECT k + 1, sets * (f - k) DIV (k + 1), f FROM r WHERE k < f) SELECT k, sets FROM r")
+
+
+@query("op_theta_pairs", f"WITH {sql.sets_sql('roles', (2,), 1)} SELECT array_to_string(xs, '|') AS items, t, w FROM w2 JOIN c2 USING (cid)")
+def _(spark, sf):
+    """Minimal occurrences as the least extension of a minimal window to the stamp: a join without equal stamps."""
+    seq = seq_of(spark, sf, "roles")
+    cand = pairs_of(seq)
+    wins = windows.minimal_windows(seq, cand, 2).select("x", "s", "e")
+    own = support.occurrences(seq, cand.drop("seq_id")).select("x", "t")
+    near = own.join(wins, (own["x"] == wins["x"]) & ((F.col("t") >= F.col("s")) | (F.col("t") < F.col("s")))).select(own["x"], "t", (F.greatest("e", "t") - F.least("s", "t") + 1).alias("w"))
+    return near.groupBy("x", "t").agg(F.min("w").alias("w")).select(joined("x").alias("items"), "t", "w")
+
+
+@query("op_anti_stopwords", f"SELECT token, count(*) AS n FROM ({sql._tokens('benchmark', 'item_id', 'text')}) WHERE token NOT IN {sql._stops()} GROUP BY token")
+def _(spark, sf):
+    words = textprep.tokens(load(spark, sf, "benchmark"), "text", "item_id")
+    return textprep.drop_stop_words(words).groupBy("token").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("op_posexplode_tokens", sql._tokens("benchmark", "item_id", "text"))
+def _(spark, sf):
+    return textprep.tokens(load(spark, sf, "benchmark"), "text", "item_id").select("doc", "token", F.col("pos").cast("long").alias("pos"))
+
+
+@query("op_prefix_selfjoin", f"WITH {sql.sets_sql('events_type', (2,), 1)}, l AS (SELECT xs[1] AS a, xs[2] AS b FROM s2 WHERE 2 * n * 1000 >= s * 525) SELECT p.a || '|' || p.b || '|' || q.b AS items FROM l p JOIN l q ON p.a = q.a AND p.b < q.b JOIN l r ON r.a = p.b AND r.b = q.b")
+def _(spark, sf):
+    """Triples all of whose pairs have a cohesion of 0.525 or more."""
+    seq = seq_of(spark, sf, "events_type")
+    pairs = measures.cohesion(seq, pairs_of(seq), 2).where(F.col("k") * F.col("n") * 1000 >= F.col("s") * 525)
+    return baselines.apriori_candidates(pairs.select("seq_id", "x"), 2).join(pairs.select("seq_id", F.col("x").alias("y")), "seq_id").where((F.element_at("y", 1) == F.element_at("x", 2)) & (F.element_at("y", 2) == F.element_at("x", 3))).select(joined("x").alias("items"))
+
+
+@query("op_pivot_overlap", f"WITH {_OURS}, {_THEIRS}, k AS (SELECT unnest([10, 50, 100]) AS k) SELECT CAST(k AS BIGINT) AS k, count(t.items) AS window_freq FROM k LEFT JOIN (SELECT o.items, greatest(o.rank, t.rank) AS at FROM ours o JOIN theirs t USING (items)) t ON t.at <= k GROUP BY k")
+def _(spark, sf):
+    found = compare.overlap(_ours(spark, sf), _theirs(spark, sf, "window_freq"), (10, 50, 100))
+    return found.groupBy(F.col("k").cast("long").alias("k")).pivot("method", ["window_freq"]).agg(F.first("common"))
+
+
+@query("op_running_last", "SELECT event_id, last_value(CASE WHEN event_type = 'purchase' THEN value END IGNORE NULLS) OVER (PARTITION BY user_id ORDER BY event_id ROWS UNBOUNDED PRECEDING) AS last FROM events")
+def _(spark, sf):
+    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return load(spark, sf, E).select("event_id", F.last(F.when(F.col("event_type") == "purchase", F.col("value")), ignorenulls=True).over(w).alias("last"))
+
+
+@query("op_union_levels", f"WITH {sql.sets_sql('events_type', (2,), 1)} SELECT item AS items, CAST(1 AS BIGINT) AS size, sup AS n FROM freq UNION ALL SELECT items, CAST(2 AS BIGINT), n FROM s2")
+def _(spark, sf):
+    seq = seq_of(spark, sf, "events_type")
+    one = support.item_support(seq).select(F.col("item").alias("items"), F.lit(1).cast("long").alias("size"), F.col("sup").alias("n"))
+    two = support.occurrences(seq, pairs_of(seq).drop("seq_id")).groupBy("x").agg(F.count(F.lit(1)).alias("n"))
+    return one.unionByName(two.select(joined("x").alias("items"), F.lit(2).cast("long").alias("size"), "n"))
+
+
+for kind, word in (("intersect", "INTERSECT"), ("except", "EXCEPT")):
+
+    @query(f"op_{kind}_settings", f"SELECT items FROM ({sql.mine_sql('roles', (2, 3), 1, 1, 4)}) {word} SELECT items FROM ({sql.mine_sql('roles', (2, 3), 1, 9, 10)})")
+    def _(spark, sf, kind=kind):
+        """Cohesive sets of roles at one threshold that are, or are not, found at a higher one."""
+        seq = seq_of(spark, sf, "roles")
+        low, high = (miner.mine_cohesive(seq, 1, c, None).select(joined().alias("items")) for c in ("0.25", "0.9"))
+        return low.intersect(high) if kind == "intersect" else low.subtract(high)
+
+
+@query("op_stream_equals_batch")
 def _(spark, sf):
-    return spark.sql("WITH RECURSIVE r(n, f) AS (SELECT 1L, 1L UNION ALL SELECT n + 1, f * (n + 1) FROM r WHERE n < 10) SELECT n, f FROM r")
+    """Supports of the event types by day, from a stream over the events' files and from the table."""
+    table = load(spark, sf, E)
+    counts = lambda df: stream_support(df, "tumbling", "1 day", item="event_type").select("start", "item", "sup")
+    stream = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", 1).parquet(f"{sf}/event*.parquet")
+    name = f"nearset_stream_{uuid.uuid4().hex}"
+    run = counts(stream).writeStream.format("memory").queryName(name).outputMode("complete").trigger(availableNow=True).option("checkpointLocation", f"{shared_folder(spark)}/{name}").start()
+    run.awaitTermination()
+    batch = counts(table).withColumnRenamed("sup", "batch")
+    both = batch.join(spark.table(name).withColumnRenamed("sup", "stream"), ["start", "item"], "full")
+    return both.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "item", "batch", "stream")

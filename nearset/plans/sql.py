@@ -91,9 +91,39 @@ def mine_sql(name: str, sizes: tuple[int, ...], min_sup: int, num: int, den: int
     return f"WITH {sets_sql(name, sizes, min_sup)} SELECT {'seq_id, ' if keyed else ''}{PATTERN} FROM sums WHERE k * n * {den} >= s * {num}"
 
 
-def near_pairs_sql(name: str, min_sup: int, num: int, den: int) -> str:
+def close_sql(name: str, sizes: tuple[int, ...], min_sup: int, where: str = "TRUE") -> str:
+    """CTEs seq, freq and sums like those of ``sets_sql``, by the last and next stamps of the items around each occurrence."""
+    parts = [f"seq AS ({sequence_sql(name)})", f"freq AS (SELECT seq_id, item, count(*) AS sup FROM seq GROUP BY seq_id, item HAVING count(*) >= {min_sup})"]
+    for k in sizes:
+        a = [f"a{i}" for i in range(k)]
+        joins = "freq a0 " + " ".join(f"JOIN freq {a[i]} ON {a[i]}.seq_id = a0.seq_id AND {a[i]}.item > {a[i - 1]}.item" for i in range(1, k))
+        items = ", ".join(f"{v}.item" for v in a)
+        around = ", ".join(f"max(CASE WHEN slot = {i + 1} THEN t END) OVER up AS p{i}, min(CASE WHEN slot = {i + 1} THEN t END) OVER down AS n{i}" for i in range(k))
+        far = 1 << 40
+        widths = ", ".join("greatest(t, " + ", ".join(f"CASE WHEN p{i} >= {s} THEN t ELSE coalesce(n{i}, {far}) END" for i in range(k)) + f") - {s} + 1" for s in ("t", *(f"p{i}" for i in range(k))))
+        parts += [
+            f"c{k} AS (SELECT row_number() OVER (ORDER BY a0.seq_id, {items}) AS cid, a0.seq_id AS seq_id, list_value({items}) AS xs FROM {joins})",
+            f"o{k} AS (SELECT e.cid, e.slot, seq.t FROM (SELECT cid, seq_id, unnest(xs) AS item, generate_subscripts(xs, 1) AS slot FROM c{k}) e JOIN seq ON seq.item = e.item AND seq.seq_id = e.seq_id)",
+            f"p{k} AS (SELECT cid, t, {around} FROM o{k} WINDOW up AS (PARTITION BY cid ORDER BY t ROWS UNBOUNDED PRECEDING), down AS (PARTITION BY cid ORDER BY t DESC ROWS UNBOUNDED PRECEDING))",
+            f"s{k} AS (SELECT c.seq_id, array_to_string(c.xs, '|') AS items, {k} AS k, g.n, g.s FROM (SELECT cid, count(*) AS n, CAST(sum(least({widths})) AS BIGINT) AS s FROM p{k} GROUP BY cid) g JOIN c{k} c USING (cid))",
+        ]
+    every = " UNION ALL ".join(f"SELECT seq_id, items, k, n, s FROM s{k}" for k in sizes)
+    return ", ".join([*parts, f"sums AS ({every})"])
+
+
+def near_pairs_sql(name: str, min_sup: int, num: int, den: int, keyed: bool = False) -> str:
     """Cohesive pairs of a large alphabet: those that meet within 2 den / num stamps often enough are summed exactly."""
     r = -(-2 * den // num) + 1
+    if keyed:
+        # one sequence after another, so far apart that no two meet, and items told apart by their sequences
+        far = 10 * r
+        seq = f"""base AS ({sequence_sql(name)}), lengths AS (SELECT seq_id, max(t) + {far} AS l FROM base GROUP BY seq_id),
+starts AS (SELECT seq_id, coalesce(sum(l) OVER (ORDER BY seq_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS a FROM lengths),
+seq AS (SELECT CAST(t + a AS BIGINT) AS t, seq_id || '/' || item AS item FROM base JOIN starts USING (seq_id))"""
+        body = near_pairs_sql(name, min_sup, num, den).split("freq AS", 1)[1]
+        found = f"WITH {seq},\nfreq AS{body}"
+        cut = "split_part(split_part(items, '|', 1), '/', 2) || '|' || split_part(split_part(items, '|', 2), '/', 2)"
+        return f"SELECT split_part(items, '/', 1) AS seq_id, {cut} AS items, size, n_occ, sum_w, cohesion FROM ({found}) WHERE split_part(items, '/', 1) = split_part(split_part(items, '|', 2), '/', 1)"
     return f"""WITH seq AS ({sequence_sql(name)}),
 freq AS (SELECT item, count(*) AS sup FROM seq GROUP BY item HAVING count(*) >= {min_sup}),
 occ AS MATERIALIZED (SELECT t, item FROM seq JOIN freq USING (item)),

@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 from fractions import Fraction
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import bounds
+from ..functions.cluster import cut, written
 from ..operators import baselines, compare, measures, miner, sequence, support, textprep, windows
 from ..sources.tables import load
 from . import sql
@@ -223,6 +225,27 @@ _cohesion("cohesion_stretches", "events_type", 3, 1000)
 _cohesion("roles_cohesion", "roles", 2)
 _cohesion("orders_priority_cohesion", "orders_priority", 2)
 _cohesion("embedding_label_cohesion", "embedding_label", 2)
+_cohesion("events_type_cohesion", "events_type", 4)
+
+
+@query("lineitem_brand_pairs", f"WITH {sql.close_sql('lineitem_brand', (2,), 1)} SELECT items, round(CAST(k * n AS DOUBLE) / s, 9) AS cohesion FROM sums")
+def _(spark, sf):
+    seq = seq_of(spark, sf, "lineitem_brand")
+    return measures.cohesion(seq, pairs_of(seq), 2).select(joined("x").alias("items"), F.round("cohesion", 9).alias("cohesion"))
+
+
+@query("props_type_support", f"WITH seq AS ({sql.sequence_sql('events_type_k')}) SELECT item, count(*) AS sup FROM seq GROUP BY item")
+def _(spark, sf):
+    return support.item_support(seq_of(spark, sf, "events_type_k")).select("item", "sup")
+
+
+@query("set_is_frequent", f"{_seq('events_type')[:-1]}, {FREQ.format(1)} SELECT a.item || '|' || b.item AS items, a.sup >= (SELECT avg(sup) FROM freq) AND b.sup >= (SELECT avg(sup) FROM freq) AS frequent FROM freq a JOIN freq b ON a.item < b.item WHERE a.sup >= (SELECT avg(sup) FROM freq) OR b.sup >= (SELECT avg(sup) FROM freq)")
+def _(spark, sf):
+    """Pairs with an item of at least the mean support, and whether both have it."""
+    seq = seq_of(spark, sf, "events_type")
+    sup = support.item_support(seq)
+    floor = -(-sup.agg(F.sum("sup")).first()[0] // sup.count())
+    return support.is_frequent(pairs_of(seq).drop("seq_id"), sup, floor).select(joined("x").alias("items"), "frequent")
 
 
 @query("minimal_windows", f"WITH {sql.sets_sql('events_type', (2,), 1)} SELECT array_to_string(c.xs, '|') AS items, s, e FROM m2 JOIN c2 c USING (cid)")
@@ -251,12 +274,12 @@ def _bounds(spark, sf):
     """items, n, s, last, m, more of each pair of event types."""
     seq = seq_of(spark, sf, "events_type")
     search = miner.Search(seq, miner.MineSpec.of(1, 0.5, M))
-    level = search.sums(search.freq.select("seq_id", F.col("rank").alias("a")).join(search.freq.select("seq_id", F.col("rank").alias("b")), "seq_id").where("a < b").select("seq_id", F.array("a", "b").alias("x")), 2)
+    level = search.sums(search.every_pair().select("seq_id", F.array("a", "b").alias("x")), 2)
     left = F.col("f") - F.col("last")
     more = F.when(left > 0, F.element_at("top", F.least(left, F.lit(M - 2)))).otherwise(0)
     both = level.join(search.tops, "seq_id").withColumn("m", F.least(F.lit(M), 2 + left)).withColumn("more", more)
-    names = search.decode(level).select("seq_id", "items", F.col("n_occ").alias("n"), F.col("sum_w").alias("s"))
-    return both.join(names, ["seq_id", "n", "s"]).select(joined().alias("items"), "n", F.col("s").cast("long").alias("s"), "last", "m", "more"), search, level
+    names = search.named(level.select("seq_id", "x"))
+    return both.join(names, ["seq_id", "x"]).select(joined().alias("items"), "n", F.col("s").cast("long").alias("s"), "last", "m", "more"), search, level
 
 
 @query("n_max_levels", f"WITH seq AS ({sql.sequence_sql('events_type')}), {FREQ.format(1)}, {_RANKED} SELECT (SELECT f FROM f) - rank + 1 AS r, CAST(sum(sup) OVER (ORDER BY rank DESC) AS BIGINT) AS most FROM r")
@@ -277,14 +300,24 @@ def _(spark, sf):
     return b.select("items", F.round(F.col("m") * (F.col("n") + F.col("more") * F.lit(0.5)) / F.lit(0.5), 6).alias("w_max"))
 
 
-@query("child_cut")
+_TOPS = "tops AS (SELECT row_number() OVER (ORDER BY sup DESC, rank DESC) AS r, sum(sup) OVER (ORDER BY sup DESC, rank DESC ROWS UNBOUNDED PRECEDING) AS top FROM r)"
+
+
+@query("child_cut", f"{_PAIRS}, {_TOPS} SELECT items, CAST(coalesce(f + 1 - min(CASE WHEN (2 + r) * (n + top) * 20 >= (s + (2 + r) * top) * 11 THEN r END), 0) AS BIGINT) AS cut FROM b, f, tops WHERE r <= {M - 2} AND r <= f GROUP BY items, f")
 def _(spark, sf):
     _, search, level = _bounds(spark, sf)
-    names = search.decode(level).select("seq_id", "items", F.col("n_occ").alias("n"), F.col("sum_w").alias("s"))
-    return search.with_cut(level, 2, Fraction(11, 20)).join(names, ["seq_id", "n", "s"]).select(joined().alias("items"), F.col("cut").cast("long").alias("cut"))
+    names = search.named(level.select("seq_id", "x"))
+    return search.with_cut(level, 2, Fraction(11, 20)).join(names, ["seq_id", "x"]).select(joined().alias("items"), F.col("cut").cast("long").alias("cut"))
+
 
+_GAP = f"""{_PAIRS.replace(sql.sets_sql("events_type", (2,), 1), sql.sets_sql("events_type", (2, 3, 4), 1))},
+e AS (SELECT items, CAST(k * n AS DOUBLE) / s AS coh, unnest(string_split(items, '|')) AS item FROM sums),
+h AS (SELECT e.items, e.coh, array_to_string(list_sort(list(e.item ORDER BY r.rank)[1:2]), '|') AS head FROM e JOIN r USING (item) GROUP BY e.items, e.coh),
+best AS (SELECT head, max(coh) AS best FROM h GROUP BY head)
+SELECT items, round(CAST(m * (n + more) AS DOUBLE) / (s + m * more), 9) AS c_max, round(best, 9) AS best, round(CAST(m * (n + more) AS DOUBLE) / (s + m * more) - best, 9) AS gap FROM b JOIN best ON head = items"""
 
-@query("bound_gap")
+
+@query("bound_gap", _GAP)
 def _(spark, sf):
     """Bound of each pair less the best cohesion among it and the sets it grows into, on the event types."""
     seq = seq_of(spark, sf, "events_type")
@@ -309,14 +342,15 @@ def _mine(name: str, table: str, min_sup: int, num: int, den: int, m: int | None
 ALL5 = (2, 3, 4, 5)
 _mine("mine_events_m5", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20))
 _mine("mine_noprune_events", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20), prune=False)
-_mine("mine_events_support_desc", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20), item_order="support_desc")
-_mine("mine_events_lexical", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20), item_order="lexical")
+_mine("mine_events_support_desc", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20), item_order="support_desc", early_stop=False)
+_mine("mine_events_lexical", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20), item_order="lexical", early_stop=False)
+_mine("mine_events_branch_bound", "events_type", 1, 11, 20, 5, sql.mine_sql("events_type", ALL5, 1, 11, 20), early_stop=False)
 _mine("mine_brands_m2", "lineitem_brand", 1, 7, 50, 2, sql.near_pairs_sql("lineitem_brand", 1, 7, 50))
-_mine("mine_brands_m3", "lineitem_brand", 1, 33, 200, 3, None)
+_mine("mine_brands_m3", "lineitem_brand", 1, 33, 200, 3, f"WITH {sql.close_sql('lineitem_brand', (2, 3), 1)} SELECT {sql.PATTERN} FROM sums WHERE k * n * 200 >= s * 33")
 _mine("mine_docs_m2", "documents", 20, 1, 10, 2, sql.near_pairs_sql("documents", 20, 1, 10))
 _mine("mine_docs_m3", "documents_all", 40, 1, 20, 3, None)
 _mine("mine_unbounded_roles", "roles", 1, 1, 4, None, sql.mine_sql("roles", (2, 3), 1, 1, 4))
-_mine("mine_keyed_conversations", "conversations", 2, 1, 5, 2, sql.mine_sql("conversations", (2,), 2, 1, 5, True), keyed=True)
+_mine("mine_keyed_conversations", "conversations", 2, 1, 5, 2, sql.near_pairs_sql("conversations", 2, 1, 5, True), keyed=True)
 _mine("mine_benchmark_m3", "benchmark", 3, 1, 20, 3, sql.mine_sql("benchmark", (2, 3), 3, 1, 20))
 _mine("events_user_pairs", "events_user", 1, 3, 100, 2, sql.near_pairs_sql("events_user", 1, 3, 100))
 
@@ -361,7 +395,15 @@ def _(spark, sf):
     return measures.disjoint_measures(seq, pairs_of(seq), 2, WINDOW).select(joined("x").alias("items"), F.col("disjoint").alias("value"))
 
 
-@query("weighted_freq_pairs")
+_WEIGHTED = f"""WITH RECURSIVE {sql.sets_sql("roles", (2,), 1)},
+g AS MATERIALIZED (SELECT cid, s, e, row_number() OVER (PARTITION BY cid ORDER BY e) AS i FROM m2 WHERE e - s + 1 <= {WINDOW}),
+h AS MATERIALIZED (SELECT a.cid, a.i, a.e - a.s + 1 AS len, count(b.e) AS p FROM g a LEFT JOIN g b ON b.cid = a.cid AND b.e < a.s GROUP BY a.cid, a.i, a.e, a.s),
+go AS (SELECT cid, i, [CAST(1 AS DOUBLE) / len] AS best FROM h WHERE i = 1
+  UNION ALL SELECT go.cid, h.i, list_append(go.best, greatest(go.best[go.i], coalesce(go.best[h.p], 0) + CAST(1 AS DOUBLE) / h.len)) FROM go JOIN h ON h.cid = go.cid AND h.i = go.i + 1)
+SELECT array_to_string(xs, '|') AS items, round(max(best[i]), 6) AS value FROM go JOIN c2 USING (cid) GROUP BY xs"""
+
+
+@query("weighted_freq_pairs", _WEIGHTED)
 def _(spark, sf):
     seq = seq_of(spark, sf, "roles")
     return measures.disjoint_measures(seq, pairs_of(seq), 2, WINDOW).select(joined("x").alias("items"), F.round("weighted", 6).alias("value"))
@@ -379,6 +421,11 @@ g AS (SELECT k, cid, count(DISTINCT t) AS n, sum(d) AS d FROM d GROUP BY k, cid)
 SELECT array_to_string(xs, '|') AS items, round(CAST(n * (k - 1) AS DOUBLE) / d, 6) AS value, n AS sup_sum FROM g JOIN c USING (k, cid)"""
 
 
+@query("graph_cohesion_events", _GRAPH.replace(sql.sets_sql("roles", (2, 3), 1), sql.sets_sql("events_type", (2, 3), 1)))
+def _(spark, sf):
+    return base_out(baselines.mine_graph_cohesion(seq_of(spark, sf, "events_type"), 0.0, 3))
+
+
 @query("graph_cohesion_roles", _GRAPH)
 def _(spark, sf):
     return base_out(baselines.mine_graph_cohesion(seq_of(spark, sf, "roles"), 0.0, 3))
@@ -403,8 +450,80 @@ def _(spark, sf):
 # --- comparison of rankings on the benchmark passages: pairs, and larger sets for the size profile
 
 MIN_SUP, COH, COH_SQL = 2, Fraction(1, 50), (1, 50)
-#: Least frequency by method for the size profile.
-PROFILE_FREQ = {"window_freq": 30, "disjoint_freq": 4, "weighted_freq": 2}
+#: The comparison of all methods on sets of up to 5 items: thresholds by method.
+FIVE = {"cohesive": Fraction(1, 20), "window_freq": 12, "disjoint_freq": 2, "weighted_freq": 0.25}
+_kept: dict = {}
+
+
+def ranked_methods(spark: SparkSession, sf: str, m: int = 5) -> DataFrame:
+    """(method, rank, items, size, value, sup_sum) of the cohesive sets and of each method they are compared with, on the
+    passages; made once for each application and folder."""
+    key = (spark.sparkContext.applicationId, sf, m)
+    if key not in _kept:
+        seq = cut(seq_of(spark, sf, "benchmark"))
+        lists = [compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq, MIN_SUP, FIVE["cohesive"], m)), sup_sum=True)]
+        lists += [compare.rank_patterns(baselines.mine_windows(seq, method, WINDOW, FIVE[method], m)) for method in baselines.METHODS]
+        every = [ranked.select("method", "rank", joined().alias("items"), "size", "value", "sup_sum") for ranked in lists]
+        _kept[key] = written(reduce(DataFrame.unionByName, every), "ranked")
+    return _kept[key]
+
+
+def _both(spark, sf):
+    """Our ranked list and the others', with items as arrays."""
+    every = ranked_methods(spark, sf).withColumn("items", F.split("items", r"\|"))
+    return every.where(F.col("method") == "cohesive"), every.where(F.col("method") != "cohesive")
+
+
+@query("top5_methods")
+def _(spark, sf):
+    """The first five of each method."""
+    return ranked_methods(spark, sf).where(F.col("rank") <= 5).select("method", F.col("rank").cast("long").alias("rank"), "items", F.round("value", 6).alias("value"))
+
+
+@query("overlap_methods")
+def _(spark, sf):
+    """Sets that the first k of ours share with the first k of each other method."""
+    ours, theirs = _both(spark, sf)
+    return compare.overlap(ours, theirs, (100, 500, 2500)).select(F.col("k").cast("long").alias("k"), "method", "common", F.round("share", 9).alias("share"))
+
+
+@query("rank_lookup_methods")
+def _(spark, sf):
+    """The ranks of each method's first ten in every other method (null: not in its list)."""
+    every = ranked_methods(spark, sf)
+    top, names = every.where(F.col("rank") <= 10), every.select(F.col("method").alias("other")).distinct()
+    asked = top.select("method", "rank", "items").crossJoin(F.broadcast(names)).where(F.col("method") != F.col("other"))  # 40 sets by 4 methods
+    found = every.select(F.col("method").alias("other"), "items", F.col("rank").alias("there"))
+    return asked.join(found, ["other", "items"], "left").select("method", "rank", "items", "other", "there")
+
+
+@query("missed_by_methods")
+def _(spark, sf):
+    """Our first 100 that are not among the first 3000 of any other method."""
+    ours, theirs = _both(spark, sf)
+    return compare.missed_by(ours, theirs, 100, 3000).select(joined().alias("items"), F.col("rank").cast("long").alias("rank"))
+
+
+@query("size_profile")
+def _(spark, sf):
+    return compare.size_profile(ranked_methods(spark, sf).select("method", "size", "rank"), (100, 500))
+
+
+@query("text_settings")
+def _(spark, sf):
+    """Cohesive sets of the passages at each setting of one threshold, the others at their lowest.
+
+    Whether a set is cohesive does not depend on the other thresholds, so that one search answers for all.
+    """
+    seq = cut(seq_of(spark, sf, "benchmark"))
+    found = miner.mine_cohesive(seq, MIN_SUP, FIVE["cohesive"], 5)
+    sup = support.item_support(seq)
+    rarest = found.select("seq_id", "items", "size", "cohesion", F.explode("items").alias("item")).join(sup, ["seq_id", "item"]).groupBy("items", "size", "cohesion").agg(F.min("sup").alias("least"))
+    met = [F.when(F.col("cohesion") >= float(Fraction(c)) * (1 - 1e-12), F.struct(F.lit("min_coh").alias("setting"), F.lit(c).alias("at"))) for c in ("1/2", "1/5", "1/10", "1/20")]
+    met += [F.when(F.col("least") >= n, F.struct(F.lit("min_sup").alias("setting"), F.lit(str(n)).alias("at"))) for n in (8, 5, 4, 3, 2)]
+    met += [F.when(F.col("size") <= m, F.struct(F.lit("max_size").alias("setting"), F.lit(str(m)).alias("at"))) for m in (2, 3, 4, 5)]
+    each = rarest.select(F.explode(F.array_compact(F.array(*met))).alias("m"))
+    return each.groupBy("m.setting", "m.at").agg(F.count(F.lit(1)).alias("patterns"))
 
 
 def _ours(spark, sf, m: int = 2, c=COH, min_sup: int = MIN_SUP) -> DataFrame:
@@ -443,29 +562,22 @@ def _(spark, sf):
     return compare.missed_by(_ours(spark, sf), _theirs(spark, sf, "window_freq"), 50, 30).select(joined().alias("items"), F.col("rank").cast("long").alias("rank"))
 
 
-@query("size_profile")
-def _(spark, sf):
-    ours = _ours(spark, sf, 3, Fraction(1, 20), 3)
-    theirs = [_theirs(spark, sf, m, 3, f) for m, f in PROFILE_FREQ.items()]
-    every = ours.select("method", "size", "rank")
-    for t in theirs:
-        every = every.unionByName(t.select("method", "size", "rank"))
-    return compare.size_profile(every, (50, 100))
-
-
 def _top5(name: str, make):
     @query(name)
     def _(spark, sf):
         return make(spark, sf).select("rank", joined().alias("items"), F.col("size"), F.round("value", 6).alias("value"))
 
 
-_top5("top5_cohesive", lambda spark, sf: compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq_of(spark, sf, "documents_all"), 8, Fraction(3, 10), 2)), sup_sum=True, top=5))
+_top5("top5_cohesive", lambda spark, sf: compare.rank_patterns(compare.as_base(miner.mine_cohesive(seq_of(spark, sf, "documents_all"), 8, Fraction(3, 10), 5)), sup_sum=True, top=5))
 _top5("top5_window_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "window_freq", WINDOW, 1000, 5), top=5))
 _top5("top5_disjoint_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "disjoint_freq", WINDOW, 100, 5), top=5))
 _top5("top5_weighted_freq", lambda spark, sf: compare.rank_patterns(baselines.mine_windows(seq_of(spark, sf, "documents_all"), "weighted_freq", WINDOW, 25, 5), top=5))
 
 
-@query("explain_pattern")
+_EXPLAIN = f"WITH {sql.sets_sql('roles', (2,), 1)} SELECT seq.item, count(*) AS sup, min(w) AS w_min, round(avg(w), 9) AS w_mean, max(w) AS w_max FROM w2 JOIN c2 USING (cid) JOIN seq USING (t) WHERE xs = ['assistant', 'user'] GROUP BY seq.item"
+
+
+@query("explain_pattern", _EXPLAIN)
 def _(spark, sf):
     return compare.explain_pattern(seq_of(spark, sf, "roles"), ["assistant", "user"]).select("item", "sup", "w_min", F.round("w_mean", 9).alias("w_mean"), "w_max")
 
@@ -518,6 +630,50 @@ GOLDEN = [
 ]
 
 
+#: Worked examples of the other measures: sequence, itemset, measure, window length, value as a fraction.
+GOLDEN_MEASURES = [
+    ("axbcdayb", "ab", "window_freq", 3, 2, 1),
+    ("axbcdayb", "cd", "window_freq", 3, 2, 1),
+    ("axyzbcd", "ab", "disjoint_freq", 5, 1, 1),
+    ("axyzbcd", "cd", "disjoint_freq", 5, 1, 1),
+    ("axbcdayb", "ab", "disjoint_freq", 4, 2, 1),
+    ("axbcdayb", "ab", "weighted_freq", 4, 2, 3),
+    ("axbcdayb", "cd", "weighted_freq", 4, 1, 2),
+    ("axyzbcd", "ab", "weighted_freq", 5, 1, 5),
+    ("abcd", "ab", "graph_cohesion", 0, 1, 1),
+    ("abcd", "abc", "graph_cohesion", 0, 3, 4),
+    ("abcd", "abcd", "graph_cohesion", 0, 3, 5),
+    ("acb", "ab", "bound", 3, 1, 1),
+    ("abcxacbybac", "ab", "bound", 3, 27, 23),
+]
+#: The widths of abc at its ten occurrences.
+GOLDEN_WIDTHS = ("aabccccacb", "abc", (4, 3, 3, 3, 4, 5, 4, 3, 3, 3))
+
+
+@query("golden_measures", " UNION ALL ".join(f"SELECT '{t}' AS sequence, '{'|'.join(x)}' AS items, '{m}' AS measure, round(CAST({a} AS DOUBLE) / {b}, 9) AS value" for t, x, m, _, a, b in GOLDEN_MEASURES))
+def _(spark, sf):
+    out = None
+    for text, x, measure, w, _, _ in GOLDEN_MEASURES:
+        seq, cand = sequence.letters(spark, text), spark.createDataFrame([(list(x),)], "x array<string>")
+        if measure == "graph_cohesion":
+            own = measures.graph_cohesion(seq, cand, len(x))
+        elif measure == "bound":  # of the set with all other frequent items still to come, up to size w
+            sums = measures.cohesion(seq, cand, len(x)).join(support.item_support(seq).where(~F.col("item").isin(list(x)) & (F.col("sup") >= F.lit(1 if text == "acb" else 3))).groupBy("seq_id").agg(F.max("sup").alias("more")), "seq_id")
+            own = sums.withColumn("value", F.lit(w) * (F.col("n") + F.col("more")) / (F.col("s").cast("double") + F.lit(w) * F.col("more")))
+        else:
+            own = baselines.evaluate(seq, cand, len(x), measure, w)
+        own = own.select(F.lit(text).alias("sequence"), joined("x").alias("items"), F.lit(measure).alias("measure"), F.round(F.col("value").cast("double"), 9).alias("value"))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+@query("golden_widths", "SELECT CAST(unnest(generate_series(1, 10)) AS BIGINT) AS t, CAST(unnest([" + ", ".join(map(str, GOLDEN_WIDTHS[2])) + "]) AS BIGINT) AS w")
+def _(spark, sf):
+    text, x, _ = GOLDEN_WIDTHS
+    cand = spark.createDataFrame([(list(x),)], "x array<string>")
+    return windows.min_occurrences(sequence.letters(spark, text), cand, len(x)).select("t", "w")
+
+
 @query("golden_examples", " UNION ALL ".join(f"SELECT '{t}' AS sequence, '{'|'.join(x)}' AS items, round(CAST({a} AS DOUBLE) / {b}, 9) AS cohesion" for t, x, a, b in GOLDEN))
 def _(spark, sf):
     out = None
