@@ -604,7 +604,7 @@ _sweep("sweep_min_sup", (8, 5, 4, 3), lambda spark, sf, v: miner.mine_cohesive(s
 _sweep("sweep_max_size", (2, 3, 4, 5, None), lambda spark, sf, v: miner.mine_cohesive(seq_of(spark, sf, "events_type"), 1, Fraction(11, 20), v), _count_sql([(str(v), sql.mine_sql("events_type", tuple(range(2, (v or 5) + 1)), 1, 11, 20)) for v in (2, 3, 4, 5, None)]))
 
 
-@query("planted_patterns", f"SELECT * FROM ({sql.near_pairs_sql('documents', 8, 9, 10)}) WHERE n_occ <= 60")
+@query("planted_patterns", sql.near_pairs_sql("documents", 8, 9, 10))
 def _(spark, sf):
     """Pairs of words that always occur together, however often: copied and planted passages."""
     return patterns_out(miner.mine_cohesive(seq_of(spark, sf, "documents"), 8, Fraction(9, 10), 2))
