@@ -10,8 +10,9 @@ ROOT = os.path.dirname(os.path.abspath(__file__))
 sys.path.insert(0, ROOT)
 os.environ["PYTHONPATH"] = os.pathsep.join([ROOT, os.environ.get("PYTHONPATH", "")])
 
-from nearset.operators import baselines, compare, miner  # noqa: E402
+from nearset.operators import baselines, compare, miner, textprep  # noqa: E402
 from nearset.plans.workloads import Q, seq_of  # noqa: E402
+from nearset.sources.tables import load  # noqa: E402
 from pyspark.sql import SparkSession  # noqa: E402
 
 
@@ -21,6 +22,11 @@ def cases() -> dict:
     def mine(table, min_sup, c, m):
         return lambda spark, sf: miner.mine_cohesive(seq_of(spark, sf, table), min_sup, c, m)
 
+    def corpus(spark, sf):
+        """About twice the reference's text, stemmed, at its largest size and least support: the smaller tables' documents."""
+        docs = load(spark, os.path.join(os.path.dirname(sf.rstrip("/")), "sf0.01"), "documents").where("lang = 'en'")
+        return miner.mine_cohesive(textprep.corpus_sequence(docs, stems=True), 5, Fraction(1, 20), 5)
+
     return {
         "mine_documents_m2": mine("documents", 1000, Fraction(1, 10), 2),
         "mine_documents_m3": mine("documents", 1000, Fraction(1, 2), 3),
@@ -28,6 +34,7 @@ def cases() -> dict:
         "mine_brands_m2": mine("lineitem_brand", 1, Fraction(7, 50), 2),
         "mine_window_freq": lambda spark, sf: baselines.mine_windows(seq_of(spark, sf, "documents"), "window_freq", 15, 5000, 2),
         "mine_weighted_freq": lambda spark, sf: baselines.mine_windows(seq_of(spark, sf, "documents"), "weighted_freq", 15, 150, 2),
+        "mine_corpus_m5": corpus,
         "corpus_stats": Q["corpus_stats"],
         "item_support": Q["item_support"],
         "cohesion_triples": Q["cohesion_triples"],
