@@ -56,6 +56,14 @@ def delete(spark: SparkSession, path: str) -> None:
     p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
+def release(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffles of DataFrames that nothing refers to any more, which it does after a collection only."""
+    import gc
+
+    gc.collect()
+    spark._jvm.System.gc()
+
+
 def own_name(df: DataFrame, name: str) -> str:
     """``name``, with underscores put before it until no column of ``df`` has it, in any case of letters."""
     taken = {c.lower() for c in df.columns}
@@ -75,7 +83,7 @@ def written(df: DataFrame) -> tuple[DataFrame, str]:
     spark = df.sparkSession
     ensure_checkpoint_dir(spark)
     path = f"{spark.sparkContext.getCheckpointDir()}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(df.schema).parquet(path), path
 
 

@@ -4,8 +4,10 @@ Texts that reach it share at least SHARE of either one's shingles. So whatever t
 have a common one among the first n - ceil(SHARE n) + 1 of their n: only pairs that meet there are compared,
 and each by its whole sets, but for those that odd sketches tell to differ too much. The order puts shingles
 first that are rare in a sample of the texts, which keeps the lists short; it has no say in the result. Equal
-sets are one node. In a list, members are first compared with its first one and with some of the next in size;
-then all pairs are, of members whose parts are not joined yet.
+sets are one node. First come the pairs whose 64-bit fingerprints over the same shingles are near: they meet in the
+inverted index of positional bytes and share enough of them (``simhash.fingerprint_links``), and are verified. What
+these leave is found by the lists: in a list, members are compared with its first one and with some of the next in
+size; then all pairs are, of members whose parts are not joined yet.
 
 Shingles are WORDS words (a shorter text is one shingle) as 64-bit hashes. Texts without words are equal.
 """
@@ -19,7 +21,7 @@ from pyspark.sql import functions as F
 
 from . import common
 from .components import connected_components
-from .simhash import SEED, _upper, _words
+from .simhash import SEED, _upper, _words, fingerprint_links
 
 #: Likeness of 4 / 5.
 SHARE, WORDS = (4, 5), 5
@@ -105,29 +107,51 @@ def _possible(batches):
         yield pa.RecordBatch.from_arrays([batch.column(c).filter(keep) for c in (0, 1)], names=["a", "b"])
 
 
-def _prefixes(batches, common_hashes, counts):
-    """(doc_id, text) -> (doc_id, set_id, n, prefix, c0, c1, ...); a set's prefix stands at its first row with an id in the task only."""
+def _fingerprint(hashes) -> int:
+    """Bits set in over half of the hashes, as a signed long; zero for none."""
+    import numpy as np
+
+    bits = np.unpackbits(hashes.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    return int(np.packbits(bits.sum(axis=0, dtype=np.int64) * 2 > len(hashes), bitorder="little").view(np.int64)[0])
+
+
+def _marks(batches):
+    """(doc_id, text) -> (doc_id, set_id, n, fp, c0, c1, ...)."""
     import numpy as np
     import pyarrow as pa
 
-    seen: set[int] = set()
     for batch in batches:
-        ids, sizes, heads, small = [], [], [], np.zeros((batch.num_rows, LONGS), np.int64)
-        for row, d, t in zip(small, batch.column(0).is_valid(), batch.column(1), strict=True):
+        ids, sizes, prints, small = [], [], [], np.zeros((batch.num_rows, LONGS), np.int64)
+        for row, t in zip(small, batch.column(1), strict=True):
             s = shingles(t.as_py())
             row[:] = _odd(s, 64 * LONGS).view(np.int64)
             ids.append(_identity(s))
             sizes.append(len(s))
-            if not d.as_py() or ids[-1] in seen:
-                heads.append(None)
+            prints.append(_fingerprint(s))
+        yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in (ids, sizes, prints)), *(pa.array(c) for c in small.T)], names=["doc_id", "set_id", "n", "fp", *COUNTS])
+
+
+def _prefixes(batches, common_hashes, counts):
+    """(mark, text) -> (set_id, prefix), once in a task for each set."""
+    import numpy as np
+    import pyarrow as pa
+
+    seen: set[int] = set()
+    for batch in batches:
+        ids, heads = [], []
+        for t in batch.column(1):
+            s = shingles(t.as_py())
+            own = _identity(s)
+            if own in seen:
                 continue
-            seen.add(ids[-1])
+            seen.add(own)
             weight = np.zeros(len(s), np.int64)
             if len(common_hashes) and len(s):
                 at = np.minimum(np.searchsorted(common_hashes, s), len(common_hashes) - 1)
                 weight = np.where(common_hashes[at] == s, counts[at], 0)
+            ids.append(own)
             heads.append(s[np.lexsort((s, weight))[: prefix_length(len(s))]])
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.int64()), pa.array(sizes, pa.int64()), pa.array(heads, pa.list_(pa.int64())), *(pa.array(c) for c in small.T)], names=["doc_id", "set_id", "n", "prefix", *COUNTS])
+        yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(heads, pa.list_(pa.int64()))], names=["set_id", "prefix"])
 
 
 def _by_key(batches):
@@ -262,17 +286,35 @@ def _verified(pairs: DataFrame, docs: DataFrame, distinct: DataFrame) -> DataFra
     return like.join(one, "a").join(other, "b").select("u", "v")
 
 
+def _near_fingerprints(distinct: DataFrame) -> DataFrame:
+    """Pairs (a, b) of sets that join all whose fingerprints are near, by the index of positional bytes; equal ones to one of them."""
+    least = common.cut(distinct.groupBy("fp").agg(F.min("set_id").alias("id")))
+    links = fingerprint_links(least)
+    same = distinct.select("set_id", "fp").join(least, "fp").where(F.col("set_id") != F.col("id")).select(F.col("id").alias("u"), F.col("set_id").alias("v"))
+    return links.unionByName(same).select(F.least("u", "v").alias("a"), F.greatest("u", "v").alias("b")).distinct()
+
+
+def _shared_lists(docs: DataFrame) -> DataFrame:
+    """(key, set_id): shingles that are in the prefixes of two sets or more."""
+    hashes, counts = _order(docs)
+    run = common.on_workers(__name__, "_prefixes", common_hashes=hashes, counts=counts)
+    heads = docs.select(F.lit(0).cast("long").alias("mark"), "text").mapInArrow(run, "set_id long, prefix array<long>")
+    postings = heads.select(F.explode("prefix").alias("key"), "set_id").repartition("key").sortWithinPartitions("key", "set_id")
+    return postings.mapInArrow(common.on_workers(__name__, "_shared"), "key long, set_id long")
+
+
 def near_copies(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """doc_id and component_id, the smallest doc_id reachable over near copies (itself included); null ids have none."""
     docs = df.select(F.col(id_column).alias("doc_id"), F.col(text_column).alias("text"))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    hashes, counts = _order(docs)
-    run = common.on_workers(__name__, "_prefixes", common_hashes=hashes, counts=counts)
-    marked = common.cut(docs.mapInArrow(run, f"doc_id {kind}, set_id long, n long, prefix array<long>, {', '.join(f'{c} long' for c in COUNTS)}"))
+    marked = common.cut(docs.mapInArrow(common.on_workers(__name__, "_marks"), f"doc_id {kind}, set_id long, n long, fp long, {', '.join(f'{c} long' for c in COUNTS)}"))
     known = marked.where(F.col("doc_id").isNotNull())
-    distinct = common.cut(known.groupBy("set_id").agg(F.min("doc_id").alias("id"), F.first("n").alias("n"), *(F.first(c).alias(c) for c in COUNTS)))
-    postings = known.select(F.explode("prefix").alias("key"), "set_id").repartition("key").sortWithinPartitions("key", "set_id")
-    shared = common.cut(postings.mapInArrow(common.on_workers(__name__, "_shared"), "key long, set_id long"))
+    distinct = common.cut(known.groupBy("set_id").agg(F.min("doc_id").alias("id"), F.first("n").alias("n"), F.first("fp").alias("fp"), *(F.first(c).alias(c) for c in COUNTS)))
+    whole = docs.where(F.col("doc_id").isNotNull())
+    near = common.cut(_near_fingerprints(distinct))
+    links = _verified(near, whole, distinct)
+    shared, path = common.written(_shared_lists(whole))
+    common.release(docs.sparkSession)  # the postings' shuffle
 
     def pairs_of(parts: DataFrame, every: bool) -> DataFrame:
         lists = shared.join(parts, "set_id").select("key", "set_id", "n", "part", *COUNTS).repartition("key").sortWithinPartitions("key")
@@ -282,11 +324,13 @@ def near_copies(df: DataFrame, id_column: str = "doc_id", text_column: str = "te
         found = connected_components(links)
         return distinct.join(found, F.col("id") == F.col("node"), "left").select("set_id", "n", F.coalesce("component", "id").alias("part"), *COUNTS)
 
-    first = common.cut(pairs_of(distinct.select("set_id", "n", F.col("id").alias("part"), *COUNTS), False))
-    whole = docs.where(F.col("doc_id").isNotNull())
-    links = _verified(first, whole, distinct)
-    rest = common.cut(pairs_of(parts_of(links), True).join(first, ["a", "b"], "left_anti"))
-    links = links.unionByName(_verified(rest, whole, distinct))
+    tried = near
+    for every in (False, True):
+        more = common.cut(pairs_of(parts_of(links), every).join(tried, ["a", "b"], "left_anti"))
+        common.release(docs.sparkSession)  # the lists' shuffle
+        links = links.unionByName(_verified(more, whole, distinct))
+        tried = tried.unionByName(more)
+    common.delete(docs.sparkSession, path)
     parts = parts_of(links).select(F.col("set_id").alias("_set"), F.col("part").alias("component_id"))
     joined = marked.select("doc_id", "set_id").join(parts, F.col("set_id") == F.col("_set"), "left")
     return joined.select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))

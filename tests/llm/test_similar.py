@@ -84,3 +84,20 @@ def test_batches_without_rows():
     kinds = {"a": pa.int64(), "b": pa.int64(), "n": pa.int64(), "x": pa.binary(), "y": pa.binary()}
     batch = pa.RecordBatch.from_arrays([pa.array([], k) for k in kinds.values()], names=list(kinds))
     assert [b.num_rows for b in similar._possible([batch])] == [0]
+
+
+def test_near_fingerprints_come_first(spark):
+    """Pairs of near five-word fingerprints meet in the index of positional bytes; those that are no copies are told apart."""
+    r = random.Random(8)
+    base = [f"w{r.randrange(5000)}" for _ in range(400)]
+    texts = [" ".join(base)] + [" ".join([*base[:i], f"n{i}", *base[i + 1 :]]) for i in (3, 90, 200, 399)] + [" ".join(f"v{r.randrange(5000)}" for _ in range(300)) for _ in range(20)]
+    sets = [similar.shingles(t) for t in texts]
+    prints = [similar._fingerprint(s) for s in sets]
+    for s, fp in zip(sets, prints):
+        want = sum(1 << i for i in range(64) if 2 * sum(int(h) >> i & 1 for h in s) > len(s))
+        assert fp & (1 << 64) - 1 == want
+    near = {(i, j) for i, j in itertools.combinations(range(len(texts)), 2) if ((prints[i] ^ prints[j]) & (1 << 64) - 1).bit_count() <= 3}
+    ids = [similar._identity(s) for s in sets]
+    distinct = spark.createDataFrame([(h, fp) for h, fp in zip(ids, prints)], "set_id long, fp long")
+    got = {tuple(sorted((ids.index(p.a), ids.index(p.b)))) for p in similar._near_fingerprints(distinct).collect()}
+    assert near and {i for p in got for i in p} == {i for p in near for i in p}
