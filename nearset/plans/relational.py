@@ -16,6 +16,8 @@ from . import sql
 from .workloads import _OURS, _THEIRS, SQL, Q, _ours, _theirs, joined, pairs_of, seq_of
 
 E = "events"
+#: Stamps of a part of op_theta_pairs' join.
+SPAN = 64
 
 
 def query(name: str, oracle: str | None = None):
@@ -246,12 +248,28 @@ def _(spark, sf):
 
 @query("op_theta_pairs", f"WITH {sql.sets_sql('roles', (2,), 1)} SELECT array_to_string(xs, '|') AS items, t, w FROM w2 JOIN c2 USING (cid)")
 def _(spark, sf):
-    """Minimal occurrences as the least extension of a minimal window to the stamp: a join without equal stamps."""
+    """Minimal occurrences as the least extension of a minimal window to the stamp: a join without equal stamps.
+
+    Both ends of minimal windows increase, and none of a pair has an occurrence of it inside. So of the windows that end
+    by a stamp the last one is nearest, and of those that start from it the first: each window is joined with the stamps
+    up to the end of the next one and back to the start of the one before, by parts of SPAN stamps.
+    """
     seq = seq_of(spark, sf, "roles")
     cand = pairs_of(seq)
-    wins = windows.minimal_windows(seq, cand, 2).select("x", "s", "e")
-    own = support.occurrences(seq, cand.drop("seq_id")).select("x", "t")
-    near = own.join(wins, (own["x"] == wins["x"]) & ((F.col("t") >= F.col("s")) | (F.col("t") < F.col("s")))).select(own["x"], "t", (F.greatest("e", "t") - F.least("s", "t") + 1).alias("w"))
+    order = Window.partitionBy("x", "_part").orderBy("e")
+    wins = windows.minimal_windows(seq, cand, 2, bucket=SPAN).select("x", "s", "e").withColumn("_part", F.floor(F.col("e") / SPAN))
+    parts = wins.groupBy("x", "_part").agg(F.max("s").alias("_s"), F.min("e").alias("_e"))
+    chain = Window.partitionBy("x").orderBy("_part")  # a row for each part
+    parts = parts.select("x", "_part", F.lag("_s").over(chain).alias("_before"), F.lead("_e").over(chain).alias("_after"))
+    ends = seq.agg(F.min("t").alias("_first"), F.max("t").alias("_last"))  # one row
+    near = wins.join(parts, ["x", "_part"]).crossJoin(F.broadcast(ends))
+    low = F.coalesce(F.lag("s").over(order) + 1, F.col("_before") + 1, F.col("_first"))
+    high = F.coalesce(F.lead("e").over(order) - 1, F.col("_after") - 1, F.col("_last"))
+    near = near.select("x", "s", "e", low.alias("low"), high.alias("high"))
+    near = near.withColumn("_part", F.explode(F.sequence(F.floor(F.col("low") / SPAN), F.floor(F.col("high") / SPAN))))
+    own = support.occurrences(seq, cand.drop("seq_id")).select("x", "t", F.floor(F.col("t") / SPAN).alias("_part"))
+    met = own.join(near, ["x", "_part"]).where((F.col("t") >= F.col("low")) & (F.col("t") <= F.col("high")))
+    near = met.select("x", "t", (F.greatest("e", "t") - F.least("s", "t") + 1).alias("w"))
     return near.groupBy("x", "t").agg(F.min("w").alias("w")).select(joined("x").alias("items"), "t", "w")
 
 
