@@ -64,3 +64,27 @@ def test_windows_over_many_stretches(spark, monkeypatch, method, least):
             got = baselines.mine_windows(s, method, 6, least, 4, edges, 1).collect()
             every.append({(p["seq_id"], *p["items"]): (round(p["value"], 9), p["sup_sum"], p["size"]) for p in got})
         assert every[0] == every[1] and max(len(x) for x in every[0]) > 3
+
+
+def test_near_pairs_of_all_cohesive_sets_are_found_in_some_stretch():
+    import itertools
+
+    import numpy as np
+    import pyarrow as pa
+
+    for seed, size, length in itertools.product(range(2), (2, 3), (7, 12)):
+        r = random.Random(seed)
+        events = [(t, r.randrange(1, 8)) for t in range(1, 29)]
+        c = Fraction(2, 5)
+        reach = size / float(c)
+        radius, found = 2 * int(reach), set()
+        for b in range(28 // length + 1):
+            near = [(t, i) for t, i in events if b * length - radius <= t < (b + 1) * length + radius]
+            table = pa.table({"t": pa.array([t for t, _ in near], pa.int64()), "rank": pa.array([i for _, i in near], pa.int32())})
+            rows = stretches._near((pa.scalar(""), pa.scalar(b)), table, length, reach, radius, size, size - 2, 8).to_pylist()
+            found |= {(p["a"], p["b"]) for p in rows if p["b"] is not None}
+        want = mine([(t, f"{i:02}") for t, i in events], 2, c, size)
+        assert want
+        for x in want:
+            assert set(itertools.combinations(sorted(map(int, x)), 2)) <= found
+    assert np.isfinite(reach)
