@@ -36,6 +36,8 @@ LONGS = 8
 MARKS, BROADCAST_PAIRS = 1 << 22, 200_000
 #: Pairs of a list that are looked at at once.
 PAIRS_BLOCK = 1 << 16
+#: Rows that a worker hashes and sends back at once.
+ROWS = 1_000
 #: Places in a list from a member to those that it is compared with first.
 STEPS = (1, 2, 4, 8)
 
@@ -72,11 +74,18 @@ def _identity(hashes) -> int:
     return d - (1 << 64) if d >> 63 else d
 
 
+def _some(batches):
+    """Batches of up to ROWS rows each: what is made of a whole batch's texts would be held in the worker and in the JVM at once."""
+    for batch in batches:
+        for at in range(0, max(1, batch.num_rows), ROWS):
+            yield batch.slice(at, ROWS)
+
+
 def _whole(batches, marks=None):
     """(mark, text) -> (set_id, n, hashes, sketch) of the texts whose mark is set, or of all."""
     import pyarrow as pa
 
-    for batch in batches:
+    for batch in _some(batches):
         at = [m.as_py() for m in batch.column(0)]
         sets = [shingles(t.as_py()) for m, t in zip(at, batch.column(1), strict=True) if marks is None or marks[m >> 3] >> (m & 7) & 1]
         yield pa.RecordBatch.from_arrays([pa.array([_identity(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(sets, pa.list_(pa.int64())), pa.array([_odd(s, BITS).tobytes() for s in sets], pa.binary())], names=["set_id", "n", "hashes", "sketch"])
@@ -100,7 +109,7 @@ def _possible(batches):
     import numpy as np
     import pyarrow as pa
 
-    for batch in batches:
+    for batch in _some(batches):
         x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, BITS // 64) for c in (3, 4))
         differ = np.bitwise_count(x ^ y).sum(axis=1, dtype=np.int64)
         keep = pa.array(_may(batch.column(2).to_numpy(), differ), pa.bool_())
@@ -120,7 +129,7 @@ def _marks(batches):
     import numpy as np
     import pyarrow as pa
 
-    for batch in batches:
+    for batch in _some(batches):
         ids, sizes, prints, small = [], [], [], np.zeros((batch.num_rows, LONGS), np.int64)
         for row, t in zip(small, batch.column(1), strict=True):
             s = shingles(t.as_py())
@@ -137,7 +146,7 @@ def _prefixes(batches, common_hashes, counts):
     import pyarrow as pa
 
     seen: set[int] = set()
-    for batch in batches:
+    for batch in _some(batches):
         ids, heads = [], []
         for t in batch.column(1):
             s = shingles(t.as_py())

@@ -101,3 +101,15 @@ def test_near_fingerprints_come_first(spark):
     distinct = spark.createDataFrame([(h, fp) for h, fp in zip(ids, prints)], "set_id long, fp long")
     got = {tuple(sorted((ids.index(p.a), ids.index(p.b)))) for p in similar._near_fingerprints(distinct).collect()}
     assert near and {i for p in got for i in p} == {i for p in near for i in p}
+
+
+def test_workers_hash_and_send_few_texts_at_once():
+    import pyarrow as pa
+
+    n = 3 * similar.ROWS + 7
+    texts = [f"a b c d e f{i}" for i in range(n)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(n), pa.int64()), pa.array(texts)], names=["doc_id", "text"])
+    none = np.empty(0, np.int64)
+    for found in (similar._marks([batch]), similar._whole([batch]), similar._prefixes([batch], none, none)):
+        found = list(found)
+        assert max(b.num_rows for b in found) <= similar.ROWS and sum(b.num_rows for b in found) == n
