@@ -88,3 +88,34 @@ def test_near_pairs_of_all_cohesive_sets_are_found_in_some_stretch():
         for x in want:
             assert set(itertools.combinations(sorted(map(int, x)), 2)) <= found
     assert np.isfinite(reach)
+
+
+def test_pairs_by_windows_send_no_candidates_to_the_driver(spark, monkeypatch):
+    from reference import window_freq
+
+    rows = [(t, i) for k, t, i in sequences(random.Random(5)) if k == "a"]
+    s = spark.createDataFrame([("a", t, i) for t, i in rows], "seq_id string, t long, item string")
+    monkeypatch.setattr(baselines, "STRETCH", 4)
+    monkeypatch.setattr(stretches, "LARGE", 25)
+    monkeypatch.setattr(stretches, "collected", None)
+    got = {tuple(p["items"]): p["value"] for p in baselines.mine_windows(s, "window_freq", 6, 9, 2).collect()}
+    items = sorted({i for _, i in rows})
+    want = {(a, b): window_freq(rows, {a, b}, 6, "inside") for a in items for b in items if a < b}
+    assert got == {x: v for x, v in want.items() if v >= 9} and len(got) > 3
+
+
+def test_windows_of_a_pair_are_not_taken_for_another_ones():
+    import numpy as np
+    import pyarrow as pa
+
+    class Known:
+        value = {"": np.array([(1, 7)], np.int32)}
+
+    # the stretch has ranks up to 4: code 1 * 5 + 7 would be that of 2 and 2, 1 * 4 + 7 that of 2 and 3
+    table = pa.table({"t": pa.array([1, 2, 3], pa.int64()), "rank": pa.array([2, 3, 3], pa.int32())})
+    found = stretches._windows((pa.scalar(""), pa.scalar(0)), table, Known, 2, 10, "weighted_freq", 3, limits={"": (1, 3)}, edges="inside", keep=True)
+    assert found.num_rows == 0
+    table = pa.table({"t": pa.array([1, 2], pa.int64()), "rank": pa.array([2, 4], pa.int32())})
+    Known.value = {"": np.array([(1, 9)], np.int32)}  # 1 * 5 + 9 is 2 * 5 + 4
+    found = stretches._windows((pa.scalar(""), pa.scalar(0)), table, Known, 2, 10, "weighted_freq", 3, limits={"": (1, 2)}, edges="inside", keep=True)
+    assert found.num_rows == 0
