@@ -19,3 +19,22 @@ def test_documents_of_all_languages_take_part(spark, tmp_path):
     found = {r["item"]: r["sup"] for r in Q["item_support_all"](spark, sf).collect()}
     assert found == {"zebra": 2, "und": 1, "the": 1, "quartz": 1}
     assert Q["corpus_stats_all"](spark, sf).first()["length"] == 5 == Q["corpus_stats_stemmed"](spark, sf).first()["length"]
+
+
+def test_worked_examples_of_the_other_measures(spark):
+    from nearset.operators import sequence
+    from nearset.plans import workloads
+
+    for text, x, measure, w, a, b in workloads.GOLDEN_MEASURES:
+        cand = spark.createDataFrame([(list(x),)], "x array<string>")
+        got = workloads.measured(sequence.letters(spark, text), cand, len(x), measure, w, 1 if text == "acb" else 3).collect()
+        assert [round(r["value"], 9) for r in got] == [round(a / b, 9)], (text, x, measure)
+
+
+def test_golden_measures_read_conversations(spark, tmp_path):
+    roles = ["system", "user", "user", "assistant", "user"]
+    rows = [(7, turn, role) for turn, role in enumerate(roles)] + [(8, 0, "user")]
+    spark.createDataFrame(rows, "conv_id long, turn int, role string").write.parquet(f"{tmp_path}/conversations.parquet")
+    got = {(r["seq_id"], r["measure"]): r["value"] for r in Q["golden_measures"](spark, str(tmp_path)).collect()}
+    # turns 1 to 5; widths 3, 2, 2 and 2 at turns 2 to 5
+    assert got == {("7", "window_freq"): 2.0, ("7", "disjoint_freq"): 1.0, ("7", "weighted_freq"): 0.5, ("7", "graph_cohesion"): 0.8, ("7", "bound"): 1.25}
