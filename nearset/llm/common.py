@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import importlib
 import os
 import tempfile
@@ -64,6 +65,19 @@ def release(spark: SparkSession) -> None:
     spark._jvm.System.gc()
 
 
+@contextlib.contextmanager
+def small_batches(spark: SparkSession, rows: int):
+    """Python workers get ``rows`` rows at once at most: a batch of whole texts is held outside the JVM's heap and in the worker."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    if not 0 < int(before) <= rows:
+        spark.conf.set(key, rows)
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def own_name(df: DataFrame, name: str) -> str:
     """``name``, with underscores put before it until no column of ``df`` has it, in any case of letters."""
     taken = {c.lower() for c in df.columns}

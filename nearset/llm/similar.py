@@ -2,7 +2,7 @@
 
 Texts that reach it share at least SHARE of either one's shingles. So whatever the order of shingles, both
 have a common one among the first n - ceil(SHARE n) + 1 of their n: only pairs that meet there are compared,
-and each by its whole sets, but for those that odd sketches tell to differ too much. The order puts shingles
+and each by its whole sets, but for those that odd sketches, as long as the sets ask for, tell to differ too much. The order puts shingles
 first that are rare in a sample of the texts, which keeps the lists short; it has no say in the result. Equal
 sets are one node. First come the pairs whose 64-bit fingerprints over the same shingles are near: they meet in the
 inverted index of positional bytes and share enough of them (``simhash.fingerprint_links``), and are verified. What
@@ -27,10 +27,9 @@ from .simhash import SEED, _upper, _words, fingerprint_links
 SHARE, WORDS = (4, 5), 5
 #: The order's sample: about so many texts; shingles in ORDER_LEAST of them at least, the most frequent ORDER_MOST.
 ORDER_TEXTS, ORDER_LEAST, ORDER_MOST = 2_000, 2, 200_000
-#: Bits of an odd sketch: whether a bucket holds an odd number of the set's hashes. Two sets differ in as many
-#: hashes at least as their sketches in bits, so no pair that reaches the likeness is told apart.
-BITS = 8192
-#: Longs of the small odd sketch that goes with the set into the lists.
+#: Longs of the small odd sketch that goes with the set into the lists. An odd sketch has a bit for each bucket: whether it
+#: holds an odd number of the set's hashes. Two sets differ in as many hashes at least as their sketches in bits, so
+#: no pair that reaches the likeness is told apart. A set's whole sketch has a bit for each hash or more (``_bits``).
 LONGS = 8
 #: Bits that tell which texts are worth hashing again; up to so many pairs are broadcast.
 MARKS, BROADCAST_PAIRS = 1 << 22, 200_000
@@ -82,13 +81,13 @@ def _some(batches):
 
 
 def _whole(batches, marks=None):
-    """(mark, text) -> (set_id, n, hashes, sketch) of the texts whose mark is set, or of all."""
+    """(mark, text) -> (set_id, hashes) of the texts whose mark is set, or of all."""
     import pyarrow as pa
 
     for batch in _some(batches):
         at = [m.as_py() for m in batch.column(0)]
         sets = [shingles(t.as_py()) for m, t in zip(at, batch.column(1), strict=True) if marks is None or marks[m >> 3] >> (m & 7) & 1]
-        yield pa.RecordBatch.from_arrays([pa.array([_identity(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array(sets, pa.list_(pa.int64())), pa.array([_odd(s, BITS).tobytes() for s in sets], pa.binary())], names=["set_id", "n", "hashes", "sketch"])
+        yield pa.RecordBatch.from_arrays([pa.array([_identity(s) for s in sets], pa.int64()), pa.array(sets, pa.list_(pa.int64()))], names=["set_id", "hashes"])
 
 
 def _odd(hashes, bits: int):
@@ -98,6 +97,24 @@ def _odd(hashes, bits: int):
     return np.packbits(np.bincount(hashes & (bits - 1), minlength=bits) & 1)
 
 
+def _bits(n: int) -> int:
+    """Bits of the whole sketch of ``n`` hashes: a power of two, and no less than the small sketch's."""
+    return max(64 * LONGS, 1 << max(n - 1, 0).bit_length())
+
+
+def _folded(sketch: bytes, size: int) -> bytes:
+    """The odd sketch of the same set in ``size`` bytes: buckets that fall together are added up."""
+    import numpy as np
+
+    return sketch if len(sketch) == size else np.bitwise_xor.reduce(np.frombuffer(sketch, np.uint8).reshape(-1, size), axis=0).tobytes()
+
+
+def _differ(x: bytes, y: bytes) -> int:
+    """Bits in which two odd sketches differ, the longer one folded to the other's size."""
+    size = min(len(x), len(y))
+    return (int.from_bytes(_folded(x, size), "little") ^ int.from_bytes(_folded(y, size), "little")).bit_count()
+
+
 def _may(n, differ):
     """Whether sets of ``n`` hashes together that differ in ``differ`` or more can reach the likeness."""
     most = (n - differ) // 2
@@ -110,8 +127,7 @@ def _possible(batches):
     import pyarrow as pa
 
     for batch in _some(batches):
-        x, y = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint64).reshape(-1, BITS // 64) for c in (3, 4))
-        differ = np.bitwise_count(x ^ y).sum(axis=1, dtype=np.int64)
+        differ = np.array([_differ(x.as_py(), y.as_py()) for x, y in zip(batch.column(3), batch.column(4), strict=True)], np.int64)
         keep = pa.array(_may(batch.column(2).to_numpy(), differ), pa.bool_())
         yield pa.RecordBatch.from_arrays([batch.column(c).filter(keep) for c in (0, 1)], names=["a", "b"])
 
@@ -125,19 +141,20 @@ def _fingerprint(hashes) -> int:
 
 
 def _marks(batches):
-    """(doc_id, text) -> (doc_id, set_id, n, fp, c0, c1, ...)."""
+    """(doc_id, text) -> (doc_id, set_id, n, fp, sketch, c0, c1, ...)."""
     import numpy as np
     import pyarrow as pa
 
     for batch in _some(batches):
-        ids, sizes, prints, small = [], [], [], np.zeros((batch.num_rows, LONGS), np.int64)
+        ids, sizes, prints, whole, small = [], [], [], [], np.zeros((batch.num_rows, LONGS), np.int64)
         for row, t in zip(small, batch.column(1), strict=True):
             s = shingles(t.as_py())
-            row[:] = _odd(s, 64 * LONGS).view(np.int64)
+            whole.append(_odd(s, _bits(len(s))).tobytes())
+            row[:] = np.frombuffer(_folded(whole[-1], 8 * LONGS), np.int64)
             ids.append(_identity(s))
             sizes.append(len(s))
             prints.append(_fingerprint(s))
-        yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in (ids, sizes, prints)), *(pa.array(c) for c in small.T)], names=["doc_id", "set_id", "n", "fp", *COUNTS])
+        yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, pa.int64()) for c in (ids, sizes, prints)), pa.array(whole, pa.binary()), *(pa.array(c) for c in small.T)], names=["doc_id", "set_id", "n", "fp", "sketch", *COUNTS])
 
 
 def _prefixes(batches, common_hashes, counts):
@@ -246,7 +263,7 @@ def _order(docs: DataFrame):
 
     n = docs.count()
     sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(max(1, n // ORDER_TEXTS))) == 0).select(F.lit(0).cast("long").alias("mark"), "text")
-    hashes = sample.mapInArrow(common.on_workers(__name__, "_whole"), "set_id long, n long, hashes array<long>, sketch binary").select(F.explode("hashes").alias("h"))
+    hashes = sample.mapInArrow(common.on_workers(__name__, "_whole"), "set_id long, hashes array<long>").select(F.explode("hashes").alias("h"))
     top = hashes.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") >= ORDER_LEAST).orderBy(F.desc("c"), "h").limit(ORDER_MOST).collect()
     h, c = np.array([r["h"] for r in top], np.int64), np.array([r["c"] for r in top], np.int64)
     by = np.argsort(h)
@@ -258,7 +275,7 @@ def _mark(column: str):
 
 
 def _sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """(set_id, n, hashes, sketch) of the sets ``wanted`` (set_id, id); texts are not shuffled for it."""
+    """(set_id, hashes) of the sets ``wanted`` (set_id, id); texts are not shuffled for it."""
     import numpy as np
 
     bits = np.zeros(MARKS, np.uint8)
@@ -266,31 +283,37 @@ def _sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
         bits[r["m"]] = 1
     run = common.on_workers(__name__, "_whole", marks=np.packbits(bits, bitorder="little").tobytes())
     # other texts may have the same mark, and a repeated doc_id has texts that were not asked for
-    return docs.select(_mark("doc_id").alias("mark"), "text").mapInArrow(run, "set_id long, n long, hashes array<long>, sketch binary")
+    return docs.select(_mark("doc_id").alias("mark"), "text").mapInArrow(run, "set_id long, hashes array<long>")
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, distinct: DataFrame) -> DataFrame:
+def _verified(pairs: DataFrame, docs: DataFrame, distinct: DataFrame, marked: DataFrame) -> DataFrame:
     """The pairs (a, b) of set_ids whose whole sets reach the likeness, as links (u, v) of the sets' ids.
 
-    Only the texts of these sets are hashed again, and only their sets are written, until the pairs are told.
+    First by the whole sketches of ``marked``. Only the texts of the sets that these leave are hashed again, and only
+    their sets are written, until the pairs are told.
     """
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("set_id")).distinct().join(distinct, "set_id")
-    sets, path = common.written(_sets_of(docs, wanted))
+    spark = docs.sparkSession
 
-    def ends_of(pairs: DataFrame, *columns: str) -> DataFrame:
+    def ends_of(pairs: DataFrame, sets: DataFrame, key: list[str], *columns: str) -> DataFrame:
         """(a, b, s) of both ends' columns, s in any order."""
         ends = pairs.select("a", "b", F.explode(F.array("a", "b")).alias("set_id"))
+        ends = ends.join(distinct.select("set_id", F.col("id").alias("doc_id")), "set_id") if "doc_id" in key else ends
         ends = F.broadcast(ends) if pairs.count() <= BROADCAST_PAIRS else ends
-        two = sets.select("set_id", *columns).join(ends, "set_id").groupBy("a", "b")
+        two = sets.select(*key, *columns).join(ends, key).groupBy("a", "b")
         return two.agg(F.collect_set(F.struct("set_id", *columns)).alias("s")).where(F.size("s") == 2)
 
     one, other = F.col("s")[0], F.col("s")[1]
-    sketches = ends_of(pairs, "n", "sketch").select("a", "b", (one["n"] + other["n"]).alias("n"), one["sketch"].alias("x"), other["sketch"].alias("y"))
+    # equal texts have equal sketches: that of the smallest doc_id serves
+    sketches = ends_of(pairs, marked, ["set_id", "doc_id"], "n", "sketch").select("a", "b", (one["n"] + other["n"]).alias("n"), one["sketch"].alias("x"), other["sketch"].alias("y"))
     likely = common.cut(sketches.mapInArrow(common.on_workers(__name__, "_possible"), "a long, b long"))
+    common.release(spark)  # the sketches' shuffle
+    wanted = likely.select(F.explode(F.array("a", "b")).alias("set_id")).distinct().join(distinct, "set_id")
+    sets, path = common.written(_sets_of(docs, wanted))
     x, y = one["hashes"], other["hashes"]
-    both = ends_of(likely, "hashes").select("a", "b", F.size(F.array_intersect(x, y)).alias("_in"), (F.size(x) + F.size(y)).alias("_n"))
+    both = ends_of(likely, sets, ["set_id"], "hashes").select("a", "b", F.size(F.array_intersect(x, y)).alias("_in"), (F.size(x) + F.size(y)).alias("_n"))
     like = common.cut(both.where(F.col("_in") * SHARE[1] >= (F.col("_n") - F.col("_in")) * SHARE[0]).select("a", "b"))
-    common.delete(docs.sparkSession, path)
+    common.delete(spark, path)
+    common.release(spark)  # the sets' shuffle
     one, other = distinct.select(F.col("set_id").alias("a"), F.col("id").alias("u")), distinct.select(F.col("set_id").alias("b"), F.col("id").alias("v"))
     return like.join(one, "a").join(other, "b").select("u", "v")
 
@@ -314,14 +337,19 @@ def _shared_lists(docs: DataFrame) -> DataFrame:
 
 def near_copies(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """doc_id and component_id, the smallest doc_id reachable over near copies (itself included); null ids have none."""
+    with common.small_batches(df.sparkSession, ROWS):
+        return _near_copies(df, id_column, text_column)
+
+
+def _near_copies(df: DataFrame, id_column: str, text_column: str) -> DataFrame:
     docs = df.select(F.col(id_column).alias("doc_id"), F.col(text_column).alias("text"))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    marked = common.cut(docs.mapInArrow(common.on_workers(__name__, "_marks"), f"doc_id {kind}, set_id long, n long, fp long, {', '.join(f'{c} long' for c in COUNTS)}"))
+    marked, sketched = common.written(docs.mapInArrow(common.on_workers(__name__, "_marks"), f"doc_id {kind}, set_id long, n long, fp long, sketch binary, {', '.join(f'{c} long' for c in COUNTS)}"))
     known = marked.where(F.col("doc_id").isNotNull())
     distinct = common.cut(known.groupBy("set_id").agg(F.min("doc_id").alias("id"), F.first("n").alias("n"), F.first("fp").alias("fp"), *(F.first(c).alias(c) for c in COUNTS)))
     whole = docs.where(F.col("doc_id").isNotNull())
     near = common.cut(_near_fingerprints(distinct))
-    links = _verified(near, whole, distinct)
+    links = _verified(near, whole, distinct, marked)
     shared, path = common.written(_shared_lists(whole))
     common.release(docs.sparkSession)  # the postings' shuffle
 
@@ -337,11 +365,13 @@ def near_copies(df: DataFrame, id_column: str = "doc_id", text_column: str = "te
     for every in (False, True):
         more = common.cut(pairs_of(parts_of(links), every).join(tried, ["a", "b"], "left_anti"))
         common.release(docs.sparkSession)  # the lists' shuffle
-        links = links.unionByName(_verified(more, whole, distinct))
+        links = links.unionByName(_verified(more, whole, distinct, marked))
         tried = tried.unionByName(more)
     common.delete(docs.sparkSession, path)
     parts = parts_of(links).select(F.col("set_id").alias("_set"), F.col("part").alias("component_id"))
-    joined = marked.select("doc_id", "set_id").join(parts, F.col("set_id") == F.col("_set"), "left")
+    ids = common.cut(marked.select("doc_id", "set_id"))
+    common.delete(docs.sparkSession, sketched)
+    joined = ids.join(parts, F.col("set_id") == F.col("_set"), "left")
     return joined.select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 

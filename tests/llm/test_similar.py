@@ -113,3 +113,27 @@ def test_workers_hash_and_send_few_texts_at_once():
     for found in (similar._marks([batch]), similar._whole([batch]), similar._prefixes([batch], none, none)):
         found = list(found)
         assert max(b.num_rows for b in found) <= similar.ROWS and sum(b.num_rows for b in found) == n
+
+
+def test_whole_sketches_tell_long_texts_apart():
+    """Sketches of one size for all sets are full for long ones and let every pair of these through."""
+    r = np.random.default_rng(6)
+    for n, m in ((40, 44), (3_000, 3_300), (30_000, 34_000), (60_000, 66_000)):
+        a, b = (np.unique(r.integers(-(2**62), 2**62, k)) for k in (n, m))
+        c = np.unique(np.concatenate((a[: n * 19 // 20], b[: n // 20])))
+        for x, y, like in ((a, b, False), (a, c, True)):
+            differ = similar._differ(*(similar._odd(s, similar._bits(len(s))).tobytes() for s in (x, y)))
+            assert differ <= len(np.setxor1d(x, y)) and bool(similar._may(len(x) + len(y), differ)) is like
+
+
+def test_folded_sketches_are_those_of_fewer_buckets():
+    s = np.unique(np.random.default_rng(7).integers(-(2**62), 2**62, 5_000))
+    for bits in (512, 2048):
+        assert similar._folded(similar._odd(s, 8192).tobytes(), bits // 8) == similar._odd(s, bits).tobytes()
+
+
+def test_near_copies_keep_the_session_s_batch_size(spark):
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    similar.near_copies(frame(spark, ["a b c", None])).collect()
+    assert spark.conf.get(key) == before
