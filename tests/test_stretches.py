@@ -119,3 +119,35 @@ def test_windows_of_a_pair_are_not_taken_for_another_ones():
     Known.value = {"": np.array([(1, 9)], np.int32)}  # 1 * 5 + 9 is 2 * 5 + 4
     found = stretches._windows((pa.scalar(""), pa.scalar(0)), table, Known, 2, 10, "weighted_freq", 3, limits={"": (1, 2)}, edges="inside", keep=True)
     assert found.num_rows == 0
+
+
+def test_a_stretch_is_gone_through_once(monkeypatch):
+    """Blocks of a stretch give the sums of all pairs that one block gives, and no block looks at the whole stretch again."""
+    import numpy as np
+    import pyarrow as pa
+
+    r = np.random.default_rng(3)
+    t = np.cumsum(r.integers(1, 3, 900))
+    rank = np.minimum(r.integers(1, 40, 900), r.integers(1, 40, 900))
+    table = pa.table({"t": pa.array(t), "rank": pa.array(rank.astype(np.int32))}).take(pa.array(r.permutation(900)))
+    seen, one = [], stretches._block_sums
+    monkeypatch.setattr(stretches, "_block_sums", lambda t, *more: seen.append(len(t)) or one(t, *more))
+
+    def found(method, alphabet, edges):
+        rows = stretches._pair_sums((pa.scalar("a"), pa.scalar(1)), table, alphabet, 4, 500, method, 6, {"a": (1, 1400)}, edges).to_pylist()
+        got = {}
+        for p in rows:
+            for c, x in zip(np.cumsum(stretches._unpacked(p["steps"], p["n"])).tolist(), stretches._unpacked(p["sums"], p["n"]).tolist()):
+                assert divmod(c, alphabet) not in got
+                got[divmod(c, alphabet)] = x
+        return got
+
+    for method in stretches.UNITS:
+        for edges in ("inside", "overhang"):
+            want = found(method, 40, edges)
+            with monkeypatch.context() as m:
+                m.setattr(stretches, "BLOCK", 60)
+                seen.clear()
+                assert found(method, 40, edges) == want and len(want) > 300
+                assert len(seen) > 5 and sum(seen) < 900
+            assert found(method, 1 << 28, edges) == want  # codes too large to be packed with rows
