@@ -151,3 +151,17 @@ def test_a_stretch_is_gone_through_once(monkeypatch):
                 assert found(method, 40, edges) == want and len(want) > 300
                 assert len(seen) > 5 and sum(seen) < 900
             assert found(method, 1 << 28, edges) == want  # codes too large to be packed with rows
+
+
+@pytest.mark.parametrize("method, least", [("disjoint_freq", 2), ("weighted_freq", 0.5)])
+def test_first_sets_are_those_of_the_whole_search(spark, monkeypatch, method, least):
+    from nearset.operators import compare
+
+    s = spark.createDataFrame([x for x in sequences(random.Random(11)) if x[0] != "c"], "seq_id string, t long, item string").cache()
+    monkeypatch.setattr(baselines, "STRETCH", 4)
+    monkeypatch.setattr(stretches, "LARGE", 60)
+    monkeypatch.setattr(baselines, "FIRST_ITEMS", 5)
+    whole = baselines.mine_windows(s, method, 6, least, 3).localCheckpoint()
+    some = baselines.mine_windows(s, method, 6, least, 3, top=5).localCheckpoint()
+    want, got = (compare.rank_patterns(x, top=5).orderBy("rank").collect() for x in (whole, some))
+    assert got == want and len(want) == 5 and some.count() < whole.count()
