@@ -6,6 +6,7 @@ the columns of documents: the filters drop rows, line dedup replaces texts (and
 
 from __future__ import annotations
 
+import functools
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -17,17 +18,31 @@ from nearset.llm import common, langid, linefreq, packing, similar, toxicity
 ORACLE_SQL = None
 
 
+def _emptied(stage):
+    """``stage``, begun with executors that have given back the memory of what ran before."""
+
+    @functools.wraps(stage)
+    def run_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        common.release(spark)
+        return stage(spark, docs, sf_dir)
+
+    return run_stage
+
+
+@_emptied
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier chain does not find toxic."""
     model = toxicity.fit(docs, common.table(spark, sf_dir, "labels"))
     return toxicity.filter_documents(docs, model)
 
 
+@_emptied
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose language is told with a score that is not rejected."""
     return langid.filter_documents(docs, langid.fit(langid.training_rows(docs)))
 
 
+@_emptied
 def drop_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents without their hosts' boilerplate lines; n_chars is that of the new text."""
     gone = common.own_name(docs, "lines_dropped")
@@ -41,6 +56,7 @@ def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     return similar.keep_one(docs)
 
 
+@_emptied
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of all documents and their places in sequences."""
     return packing.pack_documents(docs)

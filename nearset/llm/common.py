@@ -58,11 +58,21 @@ def delete(spark: SparkSession, path: str) -> None:
 
 
 def release(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffles of DataFrames that nothing refers to any more, which it does after a collection only."""
+    """Lets Spark delete the shuffles of DataFrames that nothing refers to any more, which it does after a collection only, and executors give back memory."""
     import gc
 
     gc.collect()
     spark._jvm.System.gc()
+    collect_executors(spark)
+
+
+def collect_executors(spark: SparkSession) -> None:
+    """A full collection in each executor: else its heap keeps the size that it grew to, which leaves its Python workers less of its memory.
+
+    A task for each executor: an idle cluster deals tasks to executors in turn. One that gets none just keeps its heap.
+    """
+    n = max(1, spark.sparkContext._jsc.sc().getExecutorMemoryStatus().size() - 1)  # the driver is one of them
+    spark.range(0, n, 1, n).select(F.expr("java_method('java.lang.System', 'gc')")).collect()
 
 
 @contextlib.contextmanager
@@ -78,6 +88,13 @@ def small_batches(spark: SparkSession, rows: int):
         spark.conf.set(key, before)
 
 
+def slices(batches, rows: int):
+    """Arrow batches of up to ``rows`` rows each: what is made of a whole batch's texts would be held in the worker and in the JVM at once."""
+    for batch in batches:
+        for at in range(0, max(1, batch.num_rows), rows):
+            yield batch.slice(at, rows)
+
+
 def own_name(df: DataFrame, name: str) -> str:
     """``name``, with underscores put before it until no column of ``df`` has it, in any case of letters."""
     taken = {c.lower() for c in df.columns}

@@ -74,10 +74,7 @@ def _identity(hashes) -> int:
 
 
 def _some(batches):
-    """Batches of up to ROWS rows each: what is made of a whole batch's texts would be held in the worker and in the JVM at once."""
-    for batch in batches:
-        for at in range(0, max(1, batch.num_rows), ROWS):
-            yield batch.slice(at, ROWS)
+    return common.slices(batches, ROWS)
 
 
 def _whole(batches, marks=None):
@@ -337,6 +334,7 @@ def _shared_lists(docs: DataFrame) -> DataFrame:
 
 def near_copies(df: DataFrame, id_column: str = "doc_id", text_column: str = "text") -> DataFrame:
     """doc_id and component_id, the smallest doc_id reachable over near copies (itself included); null ids have none."""
+    common.release(df.sparkSession)  # what was done before has grown the executors' heaps
     with common.small_batches(df.sparkSession, ROWS):
         return _near_copies(df, id_column, text_column)
 

@@ -36,6 +36,8 @@ THRESHOLD = 0.5
 ABUSIVE_SHARE, SEVERE_TERMS = 0.95, 4
 #: Rarer features are not considered.
 LEAST_ROWS = 5
+#: Rows whose features a worker holds at once: a float for each row and feature, and copies of them.
+ROWS = 1_000
 
 _words = re.compile(r"\w+").findall
 
@@ -131,7 +133,7 @@ def _score(batches, terms: dict[str, int], models: dict, threshold: float, text:
     import numpy as np
     import pyarrow as pa
 
-    for batch in batches:
+    for batch in common.slices(batches, ROWS):
         x = np.zeros((batch.num_rows, len(terms)), dtype=np.float32)
         if models:
             for row, t in zip(x, batch.column(batch.schema.get_field_index(text)), strict=True):

@@ -3,7 +3,9 @@ import random
 
 import corpus_pipeline
 import numpy as np
-from nearset.llm import similar
+import pyarrow as pa
+import pytest
+from nearset.llm import common, similar, toxicity
 
 
 def plain(text):
@@ -137,3 +139,48 @@ def test_near_copies_keep_the_session_s_batch_size(spark):
     before = spark.conf.get(key)
     similar.near_copies(frame(spark, ["a b c", None])).collect()
     assert spark.conf.get(key) == before
+
+
+def _full_collections(spark):
+    beans = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    return sum(b.getCollectionCount() for b in beans if any(x in b.getName() for x in ("Old", "MarkSweep")))
+
+
+def test_executors_collect_their_garbage(spark):
+    before = _full_collections(spark)  # on a local master the driver is the executor
+    common.collect_executors(spark)
+    assert _full_collections(spark) > before
+
+
+def test_release_reaches_the_executors(spark):
+    before = _full_collections(spark)
+    common.release(spark)
+    assert _full_collections(spark) >= before + 2  # the driver's, and the executor's by a task
+
+
+@pytest.mark.parametrize("stage", [s for _, s in corpus_pipeline.STAGES])
+def test_stages_begin_with_emptied_executors(monkeypatch, stage):
+    class EmptiedError(Exception):
+        pass
+
+    def emptied(spark):
+        raise EmptiedError
+
+    class Docs:
+        sparkSession = None
+
+    monkeypatch.setattr(common, "release", emptied)
+    with pytest.raises(EmptiedError):
+        stage(None, Docs(), "")
+
+
+def test_toxicity_holds_few_rows_at_once(monkeypatch):
+    seen, chain = [], toxicity.predict_chain
+    monkeypatch.setattr(toxicity, "predict_chain", lambda models, x: seen.append(len(x)) or chain(models, x))
+    n = 2 * toxicity.ROWS + 1
+    batch = pa.RecordBatch.from_arrays([pa.array(range(n)), pa.array(["bad" if k % 7 == 0 else "good" for k in range(n)])], names=["doc_id", "text"])
+    models = {name: np.array([9.0] + [0.0] * k + [-3.0]) for k, name in enumerate(toxicity.CATEGORIES)}
+    out = list(toxicity._score([batch], terms={"bad": 0}, models=models, threshold=0.5))
+    assert max(seen) <= toxicity.ROWS and sum(seen) == n
+    assert [x for b in out for x in b.column(0).to_pylist()] == list(range(n))
+    assert [x for b in out for x in b.column(4).to_pylist()] == [k % 7 == 0 for k in range(n)]
