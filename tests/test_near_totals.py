@@ -30,3 +30,14 @@ def test_chance_meetings_in_one_stretch_are_no_candidates(spark, monkeypatch):
     names = {r["rank"]: r["item"] for r in search.freq.collect()}
     assert {("p", "q")} <= {tuple(sorted(names[i] for i in r["x"])) for r in level}
     assert search._tested.count() < 20
+
+
+def test_many_occurrences_of_sets_are_summed_by_stretches(spark, monkeypatch):
+    r = random.Random(8)
+    events = [(t, "abcdef"[r.randrange(6)]) for t in range(1, 61)]
+    want = mine(events, 1, Fraction(1, 2), 3)
+    monkeypatch.setattr(miner, "SENT", 200)  # more than the events, fewer than the occurrences of the triples
+    stamps, sizes = miner.stamps_around, []
+    monkeypatch.setattr(miner, "stamps_around", lambda occ, cand, k, *a: sizes.append(k) or stamps(occ, cand, k, *a))
+    got = {tuple(p["items"]): (p["n_occ"], int(p["sum_w"])) for p in miner.mine_cohesive(sequence(spark, events), 1, Fraction(1, 2), 3).collect()}
+    assert got == want and any(len(x) == 3 for x in want) and not sizes
