@@ -41,3 +41,17 @@ def test_many_occurrences_of_sets_are_summed_by_stretches(spark, monkeypatch):
     monkeypatch.setattr(miner, "stamps_around", lambda occ, cand, k, *a: sizes.append(k) or stamps(occ, cand, k, *a))
     got = {tuple(p["items"]): (p["n_occ"], int(p["sum_w"])) for p in miner.mine_cohesive(sequence(spark, events), 1, Fraction(1, 2), 3).collect()}
     assert got == want and any(len(x) == 3 for x in want) and not sizes
+
+
+def test_first_patterns_are_looked_for_at_high_thresholds_first(spark, monkeypatch):
+    events, tried = chance(400, 12), []
+    levels = miner.Search.levels
+    monkeypatch.setattr(miner.Search, "levels", lambda self, feedback=None: tried.append(self.spec.min_coh) or levels(self, feedback))
+    whole = miner.mine_cohesive(sequence(spark, events), 3, Fraction(1, 4), 2).collect()
+    every = sorted((-Fraction(2 * p["n_occ"], int(p["sum_w"])), tuple(p["items"])) for p in whole)
+    assert every[0][0] == -1 and every[4][0] > -Fraction(3, 5)
+    for n, rounds in ((1, 1), (5, 3)):
+        tried.clear()
+        got = {tuple(p["items"]) for p in miner.top_cohesive(sequence(spark, events), n, 3, Fraction(1, 4), 2).collect()}
+        assert got == {x for v, x in every if v <= every[n - 1][0]}
+        assert tried == [Fraction(9, 10), Fraction(3, 5), Fraction(1, 4)][:rounds]
