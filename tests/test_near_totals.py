@@ -55,3 +55,11 @@ def test_first_patterns_are_looked_for_at_high_thresholds_first(spark, monkeypat
         got = {tuple(p["items"]) for p in miner.top_cohesive(sequence(spark, events), n, 3, Fraction(1, 4), 2).collect()}
         assert got == {x for v, x in every if v <= every[n - 1][0]}
         assert tried == [Fraction(9, 10), Fraction(3, 5), Fraction(1, 4)][:rounds]
+
+
+def test_first_sets_by_windows_are_asked_for_as_such(spark, monkeypatch):
+    asked = []
+    monkeypatch.setattr(workloads, "seq_of", lambda *a: None)
+    monkeypatch.setattr(workloads.baselines, "mine_windows", lambda *a, top=None: asked.append(top) or spark.createDataFrame([], "seq_id string, method string, items array<string>, size int, value double, sup_sum long"))
+    workloads.Q["top5_window_freq"](spark, "")
+    assert asked == [5]
